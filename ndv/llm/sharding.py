@@ -65,11 +65,11 @@ def minimax_cuts(sizes: list[int], shards: int) -> list[int]:
         at = next(i for a, b in parts for i in range(a, b) if sizes[i] == top)
         for a, b in parts:
             split += [(a, at), (at + 1, b)] if a <= at < b else [(a, b)]
-        split = [(a, b) for a, b in split if b > a and sum(sizes[a:b])]
+        split = [(a, b) for a, b in split if b > a]
         if len(split) > left - 1:
             break
         parts, left, alone = split, left - 1, [*alone, at]
-    starts = {i for i in alone} | {i + 1 for i in alone if i + 1 < len(sizes)}
+    starts = set(alone)
     lists = [sizes[a:b] for a, b in parts]
     needs = [shards_needed(p, capacity) for p in lists]
     spare = left - sum(needs)
