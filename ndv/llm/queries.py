@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ndv.llm import ann, bpe, chat, sharding, warc
+from ndv.llm import ann, bpe, chat, decontaminate, html_text, quality, sharding, warc
 from ndv.llm.common import shared_path, table
 
 
@@ -28,6 +28,27 @@ def op2_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    scored = quality.score(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select(
+        "doc_id",
+        quality.is_held_out(F.col("doc_id")).alias("held_out"),
+        "score",
+        (F.col("score") >= quality.CUTOFF).cast("int").alias("predicted"),
+    )
+
+
+def op6_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages")).select(
+        "page_id", "url", "text", F.length("text").cast("long").alias("n_chars")
+    )
+
+
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = sharding.shard(table(spark, sf_dir, "documents"), shards=40)
     return out.select(
@@ -82,6 +103,9 @@ def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_bpe": op2_bpe,
+    "op3_decontamination": op3_decontamination,
+    "op4_quality": op4_quality,
+    "op6_html_text": op6_html_text,
     "op7_sharding": op7_sharding,
     "op8_chat_formatting": op8_chat_formatting,
     "op9_ann": op9_ann,
