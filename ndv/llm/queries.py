@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ndv.llm import ann, bpe, chat, decontaminate, html_text, quality, sharding, warc
+from ndv.llm import ann, bpe, chat, decontaminate, html_text, pii, quality, sharding, warc
 from ndv.llm.common import shared_path, table
 
 
@@ -18,6 +18,17 @@ def tokenizer_file(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pii.find(table(spark, sf_dir, "documents"))
+    strings = lambda spans: F.concat_ws(",", F.concat(*[pii.written(k, spans(k)) for k in pii.KINDS]))
+    return found.select(
+        "doc_id",
+        *[F.size(k).cast("long").alias(f"n_{k}") for k in pii.KINDS],
+        F.sha2(strings(F.col), 256).alias("base_sha256"),
+        strings(pii.all_spans).alias("spans"),
+    )
+
+
 def op2_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = bpe.encode(table(spark, sf_dir, "documents"), tokenizer_file(), decoded=True)
     return out.select(
@@ -102,6 +113,7 @@ def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_pii": op1_pii,
     "op2_bpe": op2_bpe,
     "op3_decontamination": op3_decontamination,
     "op4_quality": op4_quality,
