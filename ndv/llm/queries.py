@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ndv.llm import ann, bpe, chat, decontaminate, html_text, pii, quality, sharding, warc
+from ndv.llm import ann, bpe, chat, decontaminate, html_text, jaccard_join, pii, quality, sharding, warc
 from ndv.llm.common import shared_path, table
 
 
@@ -54,6 +54,10 @@ def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join(table(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
+
+
 def op6_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages")).select(
         "page_id", "url", "text", F.length("text").cast("long").alias("n_chars")
@@ -117,6 +121,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_bpe": op2_bpe,
     "op3_decontamination": op3_decontamination,
     "op4_quality": op4_quality,
+    "op5_jaccard_join": op5_jaccard_join,
     "op6_html_text": op6_html_text,
     "op7_sharding": op7_sharding,
     "op8_chat_formatting": op8_chat_formatting,
