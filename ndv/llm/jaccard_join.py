@@ -8,16 +8,17 @@ ranges of hashes, with m a little above the largest H. A set that may link with
 A segment's content is the subset of the set's hashes in it. Of more than H non-empty segments of one set, two linked
 sets agree in one at least, for each difference spoils one segment.
 
-*Allocation.* A set emits its ``need`` = H + 1 cheapest contents and a few more. Contents are ordered by cost, then by
-hash: those made only of hashes that a bounded sample shows to be frequent come last. The order is the same for all sets,
-so what the set with the lower bound emits and shares, the other emits too. A set with too few non-empty segments also
-emits its lowest hashes one by one, the neighbourhood that deletions leave, so that two such sets meet.
-
-*Candidates.* Contents meet by key. Sets that share one are verified if they are few. In larger buckets each set is
-first verified against one leader; then only sets of different components are paired. Buckets with many components are
-costly: a set that still has ``need`` other contents does not need them, and the rest is paired with all of the bucket,
-so nothing is lost. Sizes and small histograms rule out most candidates before texts are fetched; the rest
-is verified on the whole sets.
+*Allocation.* A set emits its ``need`` = H + 1 cheapest contents. Contents are ordered by cost, then by hash: those
+made only of hashes that a bounded sample shows to be frequent come last. The order is the same for all sets, so what
+the set with the lower bound emits and shares, the other emits too. A set with too few non-empty segments also emits its
+lowest hashes one by one, the neighbourhood that deletions leave, so that two such sets meet.
+
+*Candidates.* Contents meet by key. Each set is first verified against one other: the one it shares most small buckets
+with, and of large buckets the one that most large buckets hold. What is linked then need not be compared again:
+only sets of different components are paired. Buckets of more than ``MEDIUM`` sets are costly. The sets in them are
+joined with each other by their rarest hashes instead, as many as the two sizes demand, which is exact for any pair
+of them. Sizes and small histograms rule out most candidates before texts are fetched; the rest is verified on the
+whole sets.
 
 Equal sets are one class throughout, known by 64 bits of a digest of the set (of n classes, n * n / 2**65 pairs may
 fall together: 1e-5 for 20 million). Components are found by alternating large and small stars.
@@ -33,10 +34,11 @@ from __future__ import annotations
 import math
 from collections import OrderedDict
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ndv.llm.common import cut, texts
@@ -45,8 +47,6 @@ SHINGLE = 5
 PERCENT = 75
 #: Size bands widen by this factor.
 BAND_RATIO = 2.37
-#: Contents emitted beyond need, as a share of it.
-SLACK = 0.08
 #: Sets in a bucket up to which all pairs are candidates at once, and up to which those of different components are.
 SMALL, MEDIUM = 8, 64
 #: Sets in the sample that tells frequent hashes, and occurrences in it from which a hash is frequent.
@@ -54,7 +54,9 @@ SAMPLE_SETS, FREQUENT = 8192, 4
 #: Rows that a group of keys should have; ids that may be broadcast (8 bytes each).
 GROUP_ROWS, BROADCAST_IDS = 1_000_000, 1_000_000
 BINS = 128
-CHUNK_BYTES, FLUSH_ROWS = 1_000_000, 1_500_000
+CHUNK_BYTES, FLUSH_ROWS = 300_000, 600_000
+#: Rows of text in a batch between the JVM and Python.
+BATCH_ROWS = 1000
 
 U = np.uint64
 ODD = [U(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)]
@@ -66,8 +68,7 @@ BYTE = np.random.default_rng(5).integers(1, 1 << 63, 256, dtype=np.uint64) * U(2
 BYTE = BYTE[LOWER]
 SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
-ROW = np.dtype([("key", "<u4"), ("id", "<i8"), ("space", "u1")])
-PREFIX = 255
+ROW = np.dtype([("key", "<u4"), ("id", "<i8")])
 _powers: list[np.ndarray] = []
 
 
@@ -90,6 +91,11 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 def sets_of(chunk: list[bytes]) -> list[np.ndarray]:
     """Sorted distinct shingle hashes of each text; all texts of the chunk are hashed together."""
+    with np.errstate(over="ignore"):
+        return _sets_of(chunk)
+
+
+def _sets_of(chunk: list[bytes]) -> list[np.ndarray]:
     data = np.frombuffer(b" ".join(chunk) + b" ", np.uint8)
     ends = np.cumsum([len(t) + 1 for t in chunk])
     space = SPACE[data]
@@ -121,14 +127,13 @@ def sets_of(chunk: list[bytes]) -> list[np.ndarray]:
 def sets_in(column: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
     """(row, set) of a column of texts, chunk by chunk."""
     chunk, begin, size = [], 0, 0
-    with np.errstate(over="ignore"):
-        for i in range(len(column)):
-            text = column[i].as_buffer()
-            chunk.append(text.to_pybytes() if text is not None else b"")
-            size += len(chunk[-1]) + 1
-            if size >= CHUNK_BYTES or i + 1 == len(column):
-                yield from zip(range(begin, i + 1), sets_of(chunk), strict=True)
-                chunk, begin, size = [], i + 1, 0
+    for i in range(len(column)):
+        text = column[i].as_buffer()
+        chunk.append(text.to_pybytes() if text is not None else b"")
+        size += len(chunk[-1]) + 1
+        if size >= CHUNK_BYTES or i + 1 == len(column):
+            yield from zip(range(begin, i + 1), sets_of(chunk), strict=True)
+            chunk, begin, size = [], i + 1, 0
 
 
 def set_id(s: np.ndarray) -> int:
@@ -167,16 +172,13 @@ class Bands:
     def need(self, n: int, space: int) -> int:
         return self.bound(n, min(self.partner(n), self.low[space + 1] - 1)) + 1
 
-    def slack(self, need: int) -> int:
-        return math.ceil(need * SLACK) + 1
-
     def segments(self, space: int) -> int:
         top = self.low[space + 1] - 1
         return math.ceil(1.26 * (self.bound(top, top) + 1)) + 4
 
 
-def signatures(s: np.ndarray, bands: Bands, frequent: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-    """(space, keys) that a set emits."""
+def signatures(s: np.ndarray, bands: Bands, frequent: np.ndarray) -> Iterator[np.ndarray]:
+    """Keys that a set emits, band by band."""
     n = len(s)
     rare = None
     if len(frequent):
@@ -188,19 +190,18 @@ def signatures(s: np.ndarray, bands: Bands, frequent: np.ndarray) -> Iterator[tu
         segment = ((s >> U(32)) * U(m)) >> U(32) if m < 1 << 31 else s // U((1 << 64) // m + 1)
         begin = np.concatenate([[0], np.flatnonzero(segment[1:] != segment[:-1]) + 1])
         keys = mix(np.add.reduceat(spread, begin) + segment[begin] * ODD[0] + U(space + 1) * ODD[1])
-        need = bands.need(n, space)
-        most = need + bands.slack(need)
+        most = bands.need(n, space)
         if len(keys) > most:
             order = mix(keys ^ ODD[2]) >> U(1)
             if rare is not None:
                 costly = ~np.logical_or.reduceat(rare, begin)
                 order |= costly.astype(U) << U(63)
             keys = keys[np.argpartition(order, most - 1)[:most]]
-        elif len(keys) < need + bands.slack(need):
+        elif len(keys) < most:
             # too few segments for the pigeonhole: any linked set that is as thin shares one of the lowest hashes
             least = -(-n * bands.percent // 100)
-            yield PREFIX, mix(s[: n - least + 1] * ODD[3])
-        yield space, keys
+            yield mix(s[: n - least + 1] * ODD[3])
+        yield keys
 
 
 def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -232,9 +233,9 @@ def _emit(bands: Bands, groups: int, frequent):
                     if not len(s):
                         continue
                     node = set_id(s)
-                    for space, keys in signatures(s, bands, common):
+                    for keys in signatures(s, bands, common):
                         rows = np.empty(len(keys), ROW)
-                        rows["key"], rows["id"], rows["space"] = keys & U(0xFFFFFFFF), node, space
+                        rows["key"], rows["id"] = keys & U(0xFFFFFFFF), node
                         held.append(rows)
                         spots.append(((keys >> U(32)) % U(groups)).astype(np.int32))
                         size += len(keys)
@@ -247,8 +248,8 @@ def _emit(bands: Bands, groups: int, frequent):
     return run
 
 
-#: kind 0: a candidate pair; kind 1: (leader, member) of a larger bucket; kind 2: (bucket, member) of one.
-FOUND = "kind int, a long, b long, space int"
+#: kind 0: a pair that shares a small bucket; kind 2: (bucket, member) of a larger one.
+FOUND = "kind int, a long, b long"
 
 
 def _meet(table: pa.Table) -> pa.Table:
@@ -277,17 +278,13 @@ def _meet(table: pa.Table) -> pa.Table:
     near = np.unique(np.concatenate(pairs), axis=0)
     large = np.repeat(size > SMALL, size)
     member = rows["id"][large]
-    leader = np.repeat(rows["id"][begin], size)[large]
     bucket = (np.int64(spot) << np.int64(32)) | rows["key"][large].astype(np.int64)
-    space = rows["space"][large].astype(np.int32)
-    led = leader != member
     cols = [
-        np.repeat(np.array([0, 1, 2], np.int32), [len(near), led.sum(), len(member)]),
-        np.concatenate([near[:, 0], leader[led], bucket]),
-        np.concatenate([near[:, 1], member[led], member]),
-        np.concatenate([np.zeros(len(near), np.int32), space[led], space]),
+        np.repeat(np.array([0, 2], np.int32), [len(near), len(member)]),
+        np.concatenate([near[:, 0], bucket]),
+        np.concatenate([near[:, 1], member]),
     ]
-    return pa.table(dict(zip(["kind", "a", "b", "space"], cols, strict=True)))
+    return pa.table(dict(zip(["kind", "a", "b"], cols, strict=True)))
 
 
 def _within(percent: int):
@@ -413,8 +410,25 @@ def frequent_hashes(rows: DataFrame, classes: DataFrame) -> np.ndarray:
     return np.sort(found.view(U))
 
 
+@contextmanager
+def batches_of(spark, rows: int) -> Iterator[None]:
+    """Batches of at most so many rows while the block runs, as rows of text may be long."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def join(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id_col, n_shingles, class_id, component_id`` for every row; a class or component is named by its least id."""
+    with batches_of(docs.sparkSession, BATCH_ROWS):
+        return _join(docs, percent, id_col, text_col)
+
+
+def _join(docs: DataFrame, percent: int, id_col: str, text_col: str) -> DataFrame:
     spark = docs.sparkSession
     rows, described = sets_table(docs, id_col, text_col)
     classes = cut(
@@ -428,19 +442,22 @@ def join(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_c
     emitted = rows.select("text").mapInArrow(_emit(bands, groups, frequent), "spot int, rows binary")
     found = cut(emitted.groupBy("spot").applyInArrow(_meet, FOUND))
 
-    near = found.where("kind = 0").select("a", "b")
-    led = found.where("kind = 1").groupBy("b", "a").agg(F.count(F.lit(1)).alias("shared"))
-    led = led.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    links = links_of(near.unionByName(led).distinct(), classes, rows, percent)
+    near = cut(found.where("kind = 0").groupBy("a", "b").agg(F.count(F.lit(1)).alias("shared")))
+    member = found.where("kind = 2").select(F.col("a").alias("bucket"), "b")
+    first = first_pairs(near, member)
+    links = links_of(first, classes, rows, percent)
     labels = components(links)
 
+    label = lambda x: labels.select(F.col("node").alias(x), F.col("label").alias(f"label_{x}"))
+    rest = near.join(label("a"), "a", "left").join(label("b"), "b", "left")
+    rest = rest.where(F.coalesce("label_a", "a") != F.coalesce("label_b", "b")).select("a", "b")
     # larger buckets in which more than one component meets
-    member = found.where("kind = 2").select(F.col("a").alias("bucket"), "b", "space")
     member = member.join(labels.withColumnRenamed("node", "b"), "b", "left").withColumn("label", F.coalesce("label", "b"))
     mixed = member.groupBy("bucket").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.count(F.lit(1)).alias("size")).where("low <> high")
     member = cut(member.join(mixed.select("bucket", "size"), "bucket"))
     pairs = member.where(F.col("size") <= MEDIUM).groupBy("bucket").applyInArrow(_cross, "a long, b long")
-    pairs = pairs.unionByName(costly_pairs(member.where((F.col("size") > MEDIUM)), classes, bands)).distinct()
+    costly = cut(member.where(F.col("size") > MEDIUM).select(F.col("b").alias("node"), "label").distinct())
+    pairs = pairs.unionByName(rest).unionByName(rare_pairs(costly, classes, rows, percent)).join(first, ["a", "b"], "left_anti").distinct()
     more = links_of(pairs, classes, rows, percent)
     if more.head() is not None:
         labels = components(links.unionByName(more))
@@ -457,27 +474,45 @@ def join(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_c
     )
 
 
-def costly_pairs(member: DataFrame, classes: DataFrame, bands: Bands) -> DataFrame:
-    """Pairs of different components in costly buckets, where one set has not ``need`` contents without them."""
-    sized = member.join(classes.select(F.col("node").alias("b"), "n"), "b")
-    top = F.get(F.array(*[F.lit(x) for x in bands.low]), F.col("space") + 1) - 1
-    partner = F.floor(F.col("n") * 100 / F.lit(bands.percent))
-    need = F.floor((F.col("n") + F.least(partner, top)) * F.lit(100 - bands.percent) / F.lit(100 + bands.percent)) + 1
-    spare = F.ceil(need * F.lit(SLACK)) + 1
-    lacking = (
-        sized.where(F.col("space") != PREFIX)
-        .groupBy("b", "space", "n")
-        .agg(F.count(F.lit(1)).alias("costly"))
-        .where(F.col("costly") > spare)
-        .select("b", "space")
-        .unionByName(sized.where(F.col("space") == PREFIX).select("b", "space").distinct())
-    )
-    left = member.join(lacking, ["b", "space"]).select("bucket", F.col("b").alias("x"), F.col("label").alias("label_x"))
-    return (
-        left.join(member.select("bucket", F.col("b").alias("y"), F.col("label").alias("label_y")), "bucket")
-        .where("label_x <> label_y")
-        .select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
-    )
+def first_pairs(near: DataFrame, member: DataFrame) -> DataFrame:
+    """One pair for each set: with its closest companion in small buckets, or with the head of its large ones."""
+    both = near.unionByName(near.select(F.col("b").alias("a"), F.col("a").alias("b"), "shared"))
+    close = both.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a"))
+    often = member.groupBy("b").agg(F.count(F.lit(1)).alias("often"))
+    heads = member.join(often, "b").groupBy("bucket").agg(F.max_by("b", F.struct("often", "b")).alias("a"))
+    led = member.join(heads, "bucket").where("a <> b").groupBy("b", "a").agg(F.count(F.lit(1)).alias("shared"))
+    led = led.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a"))
+    return cut(close.unionByName(led).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+
+
+def rare_pairs(costly: DataFrame, classes: DataFrame, rows: DataFrame, percent: int) -> DataFrame:
+    """All pairs of the given sets, of different components, that their sizes and rarest hashes let link.
+
+    Linked sets share at least ``share`` hashes. So, with all hashes in one order, they share one among the first
+    n - share + 1 of each. Rare hashes come first, and hashes that one set alone has only take up places.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i, s in sets_in(batch.column(1)):
+                cols = [pa.array(np.full(len(s), batch.column(0)[i].as_py())), pa.array(s.view(np.int64))]
+                yield pa.RecordBatch.from_arrays(cols, names=["node", "h"])
+
+    wanted = cut(costly.join(classes.select("node", F.col("first").alias("id")), "node").select("node", "id"))
+    told = rows.join(few(wanted), "id").dropDuplicates(["node"]).select("node", "text")
+    hashes = told.mapInArrow(run, "node long, h long")
+    hashes = cut(hashes.join(hashes.groupBy("h").agg(F.count(F.lit(1)).alias("df")), "h"))
+    place = F.row_number().over(Window.partitionBy("node").orderBy("df", "h")) - 1
+    n = F.col("n")
+    ranked = hashes.withColumn("at", place).join(classes.select("node", "n"), "node").join(costly, "node")
+    ranked = ranked.where((F.col("df") > 1) & (F.col("at") <= n - F.ceil(n * percent / 100.0 - 1e-9)))
+    meeting = ranked.groupBy("h").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("h")
+    ranked = cut(ranked.join(meeting, "h").select("h", "node", "n", "at", "label"))
+    other = ranked.select("h", *[F.col(c).alias(f"{c}_b") for c in ("node", "n", "at", "label")])
+    share = F.ceil((F.col("n") + F.col("n_b")) * percent / (100.0 + percent) - 1e-9)
+    able = (F.col("at") <= F.col("n") - share) & (F.col("at_b") <= F.col("n_b") - share)
+    met = ranked.join(other, (ranked["h"] == other["h"]) & (F.col("node") < F.col("node_b")) & (F.col("label") != F.col("label_b")) & able)
+    return met.select(F.col("node").alias("a"), F.col("node_b").alias("b")).distinct()
 
 
 def keep_one(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
