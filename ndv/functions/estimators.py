@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ndv.functions import constants as C
@@ -38,8 +38,8 @@ def bias(estimate: Column, p: int, k: int = 6, weights: str = "distance") -> Col
 
     ``weights``: distance (nearer points count more), uniform, or linear (the line between the two points around).
     """
-    pts = C.points(p)
-    table = F.array(*[F.struct(F.lit(float(r)).alias("raw"), F.lit(float(b)).alias("bias")) for _, r, b in pts])
+    # one literal: the optimizer folds it
+    table = F.expr("array(" + ", ".join(f"named_struct('raw', {float(r)!r}D, 'bias', {float(b)!r}D)" for _, r, b in C.points(p)) + ")")
     if weights == "linear":
         below = F.array_max(F.filter(table, lambda x: x["raw"] <= estimate))
         above = F.array_min(F.filter(table, lambda x: x["raw"] > estimate))
@@ -69,11 +69,18 @@ def sparse(n_codes: Column, p_sparse: int) -> Column:
     return linear(1 << p_sparse, F.lit(1 << p_sparse) - n_codes)
 
 
-def dense(spec, sum_pow: Column, occupied: Column) -> Column:
-    """The estimate that a specification makes of dense registers."""
+def prepared(rows: DataFrame, spec) -> DataFrame:
+    """``rows`` (with ``sum_pow, occupied``) with ``_raw`` and, where the method needs it, ``_debiased``, each made once."""
+    rows = rows.withColumn("_raw", raw(F.col("sum_pow"), F.col("occupied"), spec.p))
+    if spec.small_range in ("debiased_only", "threshold"):
+        rows = rows.withColumn("_debiased", debias(F.col("_raw"), spec.p, spec.neighbours, spec.weights))
+    return rows
+
+
+def dense(spec) -> Column:
+    """The estimate that a specification makes of dense registers, from the columns of ``prepared`` rows."""
     p, m = spec.p, 1 << spec.p
-    zeros = F.lit(m) - occupied
-    first = raw(sum_pow, occupied, p)
+    zeros, first, debiased = F.lit(m) - F.col("occupied"), F.col("_raw"), F.col("_debiased")
     kind = spec.small_range
     if kind == "ideal":
         return F.when(zeros > 0, F.lit(0.0)).otherwise(first)
@@ -84,7 +91,7 @@ def dense(spec, sum_pow: Column, occupied: Column) -> Column:
     elif kind == "linear_only":
         out = linear(m, zeros)
     elif kind == "debiased_only":
-        out = debias(first, p, spec.neighbours, spec.weights)
+        out = debiased
     else:
-        out = select(debias(first, p, spec.neighbours, spec.weights), zeros, p)
+        out = select(debiased, zeros, p)
     return large_range(out, spec.hash_bits) if spec.large_range else out

@@ -47,12 +47,16 @@ def count_distinct(
 
 def from_registers(regs: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
     """Estimates of all groups from registers in long form."""
-    s = registers.summarize(regs, by)
-    return s.select(
+    return from_sums(registers.summarize(regs, by), by, spec)
+
+
+def from_sums(s: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
+    """Estimates from ``sum_pow, occupied`` of dense registers."""
+    return estimators.prepared(s, spec).select(
         *by,
-        estimators.dense(spec, F.col("sum_pow"), F.col("occupied")).alias("estimate"),
+        estimators.dense(spec).alias("estimate"),
         F.lit("dense").alias("format"),
-        estimators.raw(F.col("sum_pow"), F.col("occupied"), spec.p).alias("raw"),
+        F.col("_raw").alias("raw"),
         (F.lit(spec.m) - F.col("occupied")).alias("zeros"),
         F.lit(None).cast("long").alias("n_codes"),
         F.lit(dense_bits(spec)).cast("long").alias("bits"),
@@ -126,14 +130,15 @@ def from_codes(items: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
 
 def finish(s: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
     """Estimates from ``dense, _bits, sum_pow, occupied, n_codes``."""
-    full = estimators.dense(spec, F.col("sum_pow"), F.col("occupied"))
+    s = estimators.prepared(s, spec)
+    full = estimators.dense(spec)
     # pairs at p carry the registers themselves; finer lists are counted linearly over their own indices
     thin = full if spec.sparse == "same_p" else estimators.sparse(F.col("n_codes"), spec.p_sparse)
     return s.select(
         *by,
         F.when(F.col("dense"), full).otherwise(thin).alias("estimate"),
         F.when(F.col("dense"), F.lit("dense")).otherwise(F.lit("sparse")).alias("format"),
-        F.when(F.col("dense"), estimators.raw(F.col("sum_pow"), F.col("occupied"), spec.p)).alias("raw"),
+        F.when(F.col("dense"), F.col("_raw")).alias("raw"),
         F.when(F.col("dense"), F.lit(spec.m) - F.col("occupied")).alias("zeros"),
         F.when(~F.col("dense"), F.col("n_codes")).alias("n_codes"),
         F.when(F.col("dense"), F.lit(dense_bits(spec)).cast("long")).otherwise(F.col("_bits").cast("long")).alias("bits"),

@@ -239,7 +239,7 @@ query("grouping_sets_registers", _rollup_sql([_flag, _status]))(_rollup_query("s
 @query("running_distinct_by_day", T.estimates(T.hashes(f"(SELECT o.day, e.user_id FROM (SELECT DISTINCT day FROM {EVENT_DAY}) o JOIN {EVENT_DAY} e ON e.day <= o.day)", ["day"], "user_id::VARCHAR"), ["day"], SPEC))
 def running_distinct_by_day(spark, d):
     s = registers.running_summary(event_registers(spark, d, ["day"]), [], "day")
-    return rounded(s.select("day", estimators.dense(SPEC, F.col("sum_pow"), F.col("occupied")).alias("estimate")))
+    return rounded(distinct.from_sums(s, ["day"], SPEC).select("day", "estimate"))
 
 
 @query("trailing7_distinct", T.estimates(T.hashes(f"(SELECT o.day, e.user_id FROM (SELECT DISTINCT day FROM {EVENT_DAY}) o JOIN {EVENT_DAY} e ON e.day BETWEEN o.day - 6 AND o.day)", ["day"], "user_id::VARCHAR"), ["day"], SPEC))

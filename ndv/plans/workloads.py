@@ -39,7 +39,7 @@ def steps(spark, d, spec: SketchSpec) -> DataFrame:
 
 def method(spark, d, name: str, alias: str) -> DataFrame:
     spec = SketchSpec.of(name, p=P, hash="md5")
-    return steps(spark, d, spec).select("n", estimators.dense(spec, F.col("sum_pow"), F.col("occupied")).alias(alias))
+    return distinct.from_sums(steps(spark, d, spec), ["n"], spec).select("n", F.col("estimate").alias(alias))
 
 
 def method_sql(name: str, alias: str) -> str:

@@ -40,8 +40,7 @@ def window_estimates(regs: DataFrame, spec: SketchSpec, by: list[str] | None = N
     """``by..., start, estimate`` of closed windows; a second aggregate of the same stream where ``regs`` is one."""
     by = by or []
     s = regs.groupBy(*by, "window").agg(F.sum(F.pow(F.lit(2.0), -F.col("r"))).alias("sum_pow"), F.count(F.lit(1)).alias("occupied"))
-    estimate = estimators.dense(spec, F.col("sum_pow"), F.col("occupied"))
-    return s.select(*by, F.col("window.start").alias("start"), estimate.alias("estimate"))
+    return estimators.prepared(s, spec).select(*by, F.col("window.start").alias("start"), estimators.dense(spec).alias("estimate"))
 
 
 def sessions(events: DataFrame, key: str, gap: str, watermark: str | None = None, ts: str = "ts") -> DataFrame:
