@@ -29,8 +29,8 @@ from pyspark.sql import functions as F
 
 from ndv.llm.common import texts
 
-#: Words whose ids a worker keeps; the memo starts anew when it is full.
-MEMO_WORDS = 300_000
+#: Words whose ids a worker keeps, in each of two halves.
+MEMO_WORDS = 150_000
 #: Bytes of text after which a worker hands on what it has.
 OUT_BYTES = 4_000_000
 WORD_END = "</w>"
@@ -42,15 +42,12 @@ class Vocabulary:
     """Ids, merges and matches of a word-end tokenizer file with byte symbols."""
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
         if model["type"] != "BPE" or model.get("end_of_word_suffix") != WORD_END:
             raise ValueError("a BPE file with word ends is needed")
-        library = Tokenizer.from_file(path)
-        self.normalize = library.normalizer.normalize_str
+        self.normalize = normalizer(spec["normalizer"])
         pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         self.words = regex.compile(pattern).findall
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
@@ -60,12 +57,13 @@ class Vocabulary:
         ids: dict[str, int] = model["vocab"]
         merges = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
         size = max([*ids.values(), *self.special.values()]) + 1
+        self.size = size
         self.left, self.right = list(range(size)), list(range(size))
-        self.pairs: dict[tuple[int, int], int] = {}
+        self.pairs: dict[int, int] = {}  # first * size + second -> what they merge into
         for a, b in merges:
             whole = ids[a + b]
             self.left[whole], self.right[whole] = ids[a], ids[b]
-            self.pairs[ids[a], ids[b]] = whole
+            self.pairs[ids[a] * size + ids[b]] = whole
         self.lengths = [0] * size
         self.matches = ahocorasick.Automaton()
         names = [""] * size
@@ -82,23 +80,24 @@ class Vocabulary:
         spelled = [(n + " ").encode() for n in names]
         self.offsets = np.cumsum([0, *map(len, spelled)], dtype=np.int64)
         self.buffer = np.frombuffer(b"".join(spelled), np.uint8)
-        self.compatible: dict[tuple[int, int], bool] = {}
+        self.compatible: dict[int, bool] = {}
         self.memo = Memo(self)
 
     def fits(self, first: int, second: int) -> bool:
         """Whether merging leaves the two tokens side by side. Ids rise in the order of the merges."""
-        known = self.compatible.get((first, second))
+        key = first * self.size + second
+        known = self.compatible.get(key)
         if known is None:
-            if len(self.compatible) > 4 * MEMO_WORDS:
+            if len(self.compatible) > MEMO_WORDS:
                 self.compatible.clear()
-            known = self.compatible[first, second] = self._fits(first, second)
+            known = self.compatible[key] = self._fits(first, second)
         return known
 
     def _fits(self, first: int, second: int) -> bool:
-        left, right, pairs = self.left, self.right, self.pairs
-        bound = len(left)
+        left, right, pairs, size = self.left, self.right, self.pairs, self.size
+        bound = size
         while True:
-            if pairs.get((first, second), bound) < bound:
+            if pairs.get(first * size + second, bound) < bound:
                 return False
             # undo the younger of the two merges next to the border; a symbol cannot be undone
             if first > second:
@@ -156,8 +155,6 @@ class Vocabulary:
         if not text:
             return b""
         look = self.memo
-        if len(look) > MEMO_WORDS:
-            look.clear()
         if "<|" not in text:
             return b"".join(map(look.__getitem__, self.words(self.normalize(text))))
         out, at = [], 0
@@ -184,18 +181,39 @@ class Vocabulary:
 
 
 class Memo(dict):
-    """Word -> bytes of its ids."""
+    """Word -> bytes of its ids. When it is full it becomes the older half, of which words that come again move over."""
 
     def __init__(self, vocabulary: Vocabulary):
         super().__init__()
         self.vocabulary = vocabulary
+        self.older: dict[str, bytes] = {}
 
     def __missing__(self, word: str) -> bytes:
-        ids = np.array(self.vocabulary.word_ids(word), "<u4").tobytes()
+        ids = self.older.get(word)
+        if ids is None:
+            ids = np.array(self.vocabulary.word_ids(word), "<u4").tobytes()
+        if len(self) >= MEMO_WORDS:
+            self.older = dict(self)
+            self.clear()
         self[word] = ids
         return ids
 
 
+def normalizer(spec: dict):
+    """The text normalizer of a tokenizer file as a function."""
+    from tokenizers import Regex, normalizers
+
+    def part(s: dict):
+        if s["type"] == "Sequence":
+            return normalizers.Sequence([part(x) for x in s["normalizers"]])
+        if s["type"] == "Replace":
+            (kind, pattern), = s["pattern"].items()
+            return normalizers.Replace(Regex(pattern) if kind == "Regex" else pattern, s["content"])
+        return getattr(normalizers, s["type"])()
+
+    return part(spec).normalize_str
+
+
 def byte_symbol(byte: int) -> str:
     """The printable symbol that stands for a byte: itself if it is printable, else a letter from 256 on, in order."""
     plain = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]

@@ -9,7 +9,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+BATCH_ROWS = 1000
+
+
+def lean(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
+    """Hold Arrow batches to so many rows, as a row may be a long document. A runtime setting; smaller ones stay."""
+    now = int(spark.conf.get(BATCH))
+    if not 0 < now <= rows:
+        spark.conf.set(BATCH, str(rows))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A table of the given folder, read in lean batches."""
+    lean(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

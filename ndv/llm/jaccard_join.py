@@ -34,14 +34,13 @@ from __future__ import annotations
 import math
 from collections import OrderedDict
 from collections.abc import Iterator
-from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ndv.llm.common import cut, texts
+from ndv.llm.common import cut, lean, texts
 
 SHINGLE = 5
 PERCENT = 75
@@ -55,8 +54,6 @@ SAMPLE_SETS, FREQUENT = 8192, 4
 GROUP_ROWS, BROADCAST_IDS = 1_000_000, 1_000_000
 BINS = 128
 CHUNK_BYTES, FLUSH_ROWS = 300_000, 600_000
-#: Rows of text in a batch between the JVM and Python.
-BATCH_ROWS = 1000
 
 U = np.uint64
 ODD = [U(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)]
@@ -410,26 +407,10 @@ def frequent_hashes(rows: DataFrame, classes: DataFrame) -> np.ndarray:
     return np.sort(found.view(U))
 
 
-@contextmanager
-def batches_of(spark, rows: int) -> Iterator[None]:
-    """Batches of at most so many rows while the block runs, as rows of text may be long."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = spark.conf.get(name)
-    spark.conf.set(name, str(min(rows, int(before)) if int(before) > 0 else rows))
-    try:
-        yield
-    finally:
-        spark.conf.set(name, before)
-
-
 def join(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id_col, n_shingles, class_id, component_id`` for every row; a class or component is named by its least id."""
-    with batches_of(docs.sparkSession, BATCH_ROWS):
-        return _join(docs, percent, id_col, text_col)
-
-
-def _join(docs: DataFrame, percent: int, id_col: str, text_col: str) -> DataFrame:
     spark = docs.sparkSession
+    lean(spark)
     rows, described = sets_table(docs, id_col, text_col)
     classes = cut(
         described.where("node IS NOT NULL").groupBy("node").agg(F.min("id").alias("first"), F.first("n").alias("n"), F.first("bins").alias("bins"))
