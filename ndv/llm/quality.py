@@ -30,7 +30,9 @@ SAMPLE_ROWS = 4000
 NEIGHBOURS = 15
 DIMENSIONS = 24
 CUTOFF = 0.7
-ROWS_AT_ONCE = 512
+#: Power of the similarity in a vote.
+SHARPNESS = 8
+ROWS_AT_ONCE = 128
 
 # fixed values: kinds of bytes
 KINDS = ["abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789", " \t", "\n\r\v\f", ".", ",", "!?", "|", "-_:;'\"()", "#$%&*@^~=+<>[]{}/\\`"]
@@ -87,14 +89,16 @@ class Model:
         if not len(self.labels):
             return np.full(len(rows), 0.5)
         cosines = np.round(self.place(rows) @ self.vectors.T, 9)
-        k = min(neighbours, len(self.labels))
+        # of a small sample fewer vote, so that the rarer label can win where its texts are near
+        rarer = int(min(self.labels.sum(), len(self.labels) - self.labels.sum()))
+        k = max(1, min(neighbours, rarer // 4, len(self.labels)))
         if k < len(self.labels):
             least = -np.partition(-cosines, k - 1, axis=1)[:, k - 1 : k]
             above, level = cosines > least, cosines == least
             chosen = above | (level & (np.cumsum(level, axis=1) <= k - above.sum(1, keepdims=True)))
         else:
             chosen = np.ones(cosines.shape, bool)
-        votes = np.where(chosen, np.maximum(cosines, 0.0) + 1e-9, 0.0)
+        votes = np.where(chosen, np.maximum(cosines, 0.0) ** SHARPNESS + 1e-9, 0.0)
         return votes @ self.labels / votes.sum(1)
 
 
