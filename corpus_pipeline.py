@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ndv.llm import bpe, decontaminate, jaccard_join, pii, quality
-from ndv.llm.common import shared_path, table
+from ndv.llm.common import lean, shared_path, table
 from ndv.llm.queries import tokenizer_file
 
 
@@ -42,6 +42,7 @@ def redact_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids (little-endian unsigned 32-bit integers) with their number and the text they decode to."""
+    lean(spark)
     out = bpe.encode(docs, tokenizer_file(), decoded=True)
     return out.select("doc_id", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), "ids", "decoded")
 
