@@ -18,7 +18,9 @@ need no rule; an empty table gives an empty result; other columns are left behin
 from __future__ import annotations
 
 import json
+import re
 from collections.abc import Iterator
+from struct import pack
 
 import ahocorasick
 import numpy as np
@@ -30,12 +32,13 @@ from pyspark.sql import functions as F
 from ndv.llm.common import texts
 
 #: Words whose ids a worker keeps, in each of two halves.
-MEMO_WORDS = 150_000
+MEMO_WORDS = 100_000
 #: Bytes of text after which a worker hands on what it has.
 OUT_BYTES = 4_000_000
 WORD_END = "</w>"
 #: Added to the code of a symbol that ends a word, so that a word is a plain string of symbols.
 ENDING = 0xE000
+BEYOND_LATIN = re.compile("[^\x00-\u024f]").search
 
 
 class Vocabulary:
@@ -48,6 +51,9 @@ class Vocabulary:
         if model["type"] != "BPE" or model.get("end_of_word_suffix") != WORD_END:
             raise ValueError("a BPE file with word ends is needed")
         self.normalize = normalizer(spec["normalizer"])
+        kinds = [n["type"] for n in spec["normalizer"].get("normalizers", [])]
+        # composed Latin letters are in normal form, and white space only parts words: lower case is all there is to do
+        self.latin_lower = kinds == ["NFC", "Replace", "Lowercase"]
         pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         self.words = regex.compile(pattern).findall
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
@@ -74,6 +80,14 @@ class Vocabulary:
                 self.lengths[i] = len(unit)
                 self.matches.add_word(unit, i)
         self.matches.make_automaton()
+        # for each token the next shorter one that begins it
+        self.shorter = [-1] * size
+        unit_ids = {as_symbols(n): i for n, i in ids.items() if n not in self.special}
+        for unit, i in unit_ids.items():
+            for k in range(len(unit) - 1, 0, -1):
+                if unit[:k] in unit_ids:
+                    self.shorter[i] = unit_ids[unit[:k]]
+                    break
         for name, i in self.special.items():
             names[i] = name
         # each token's bytes, followed by the space that stands between tokens of a decoded text
@@ -120,35 +134,35 @@ class Vocabulary:
                 first = undone
 
     def word_ids(self, word: str) -> list[int]:
-        symbols = self.symbols
-        unit = "".join([symbols[b] for b in word.encode("utf-8", "surrogatepass")])
+        unit = word if word.isascii() and word.isprintable() else "".join([self.symbols[b] for b in word.encode("utf-8", "surrogatepass")])
         unit = unit[:-1] + chr(ENDING + ord(unit[-1]))
-        lengths, size = self.lengths, len(unit)
-        starting: list[list[int]] = [[] for _ in range(size)]
+        lengths, shorter, known, wide, size = self.lengths, self.shorter, self.compatible.get, self.size, len(unit)
+        longest = [0] * size
         for end, token in self.matches.iter(unit):
-            starting[end + 1 - lengths[token]].append(token)  # ascending length at each start
+            longest[end + 1 - lengths[token]] = token  # later matches of a start are longer
         open_ = [True] * (size + 1)
         taken: list[int] = []
-        choice: list[int] = []  # of the matches at its start, the one that is tried for each token
-        at, k = 0, len(starting[0]) - 1
-        fits = self.fits
-        while at < size:
-            here = starting[at]
-            while k >= 0:
-                token = here[k]
-                if open_[at + lengths[token]] and (not taken or fits(taken[-1], token)):
-                    break
-                k -= 1
-            if k >= 0:
+        at, last, token = 0, -1, longest[0]
+        while True:
+            end = at + lengths[token]
+            fits = open_[end]
+            if fits and last >= 0:
+                fits = known(last * wide + token)
+                if fits is None:
+                    fits = self.fits(last, token)
+            if fits:
                 taken.append(token)
-                choice.append(k)
-                at += lengths[token]
-                k = len(starting[at]) - 1 if at < size else 0
-            else:
+                if end == size:
+                    return taken
+                at, last, token = end, token, longest[end]
+                continue
+            token = shorter[token]
+            while token < 0:  # nothing fits here: take back the token before
                 open_[at] = False
-                at -= lengths[taken.pop()]
-                k = choice.pop() - 1
-        return taken
+                token = taken.pop()
+                at -= lengths[token]
+                last = taken[-1] if taken else -1
+                token = shorter[token]
 
     def encode(self, text: str | None) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
@@ -156,7 +170,8 @@ class Vocabulary:
             return b""
         look = self.memo
         if "<|" not in text:
-            return b"".join(map(look.__getitem__, self.words(self.normalize(text))))
+            plain = text.lower() if self.latin_lower and BEYOND_LATIN(text) is None else self.normalize(text)
+            return b"".join(map(look.__getitem__, self.words(plain)))
         out, at = [], 0
         for m in self.split_special.finditer(text):
             out += map(look.__getitem__, self.words(self.normalize(text[at : m.start()])))
@@ -191,7 +206,8 @@ class Memo(dict):
     def __missing__(self, word: str) -> bytes:
         ids = self.older.get(word)
         if ids is None:
-            ids = np.array(self.vocabulary.word_ids(word), "<u4").tobytes()
+            found = self.vocabulary.word_ids(word)
+            ids = pack(f"<{len(found)}I", *found)
         if len(self) >= MEMO_WORDS:
             self.older = dict(self)
             self.clear()
