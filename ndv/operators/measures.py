@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ndv.functions import codes
 from ndv.functions.constants import code_domain, register_bits
 
-__all__ = ["accuracy", "capacity", "code_domain", "dictionary_saving", "register_bits", "small_share", "theory"]
+__all__ = ["accuracy", "capacity", "code_domain", "dictionary_saving", "item_bits", "register_bits", "small_share", "theory"]
 
 
 def accuracy(df: DataFrame, by: list[str], estimate: str = "estimate", n: str = "n", eps: float = 0.02) -> DataFrame:

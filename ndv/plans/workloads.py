@@ -23,7 +23,8 @@ P = 10
 M = 1 << P
 STEPS = [50, 100, 250, 500, 700, 1000, 1500, 2000, 2560, 3000, 4000, 5120, 7000, 10000, 15000]
 VALUES = ", ".join(f"({n})" for n in STEPS)
-PREFIXES = f"(SELECT n, o_orderkey FROM orders JOIN (VALUES {VALUES}) s(n) ON o_orderkey < n)"
+# sizes beyond the table are left out
+PREFIXES = f"(SELECT n, o_orderkey FROM orders JOIN (VALUES {VALUES}) s(n) ON o_orderkey < n WHERE n <= (SELECT max(o_orderkey) + 1 FROM orders))"
 PREFIX_HASHES = T.hashes(PREFIXES, ["n"], "o_orderkey::VARCHAR")
 
 
