@@ -6,8 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from ndv.plans import experiments, workloads  # noqa: F401  they register their queries
 from ndv.plans import queries as q
-from ndv.plans import workloads  # noqa: F401  registers its queries
 from ndv.streaming import queries as streams  # noqa: F401  registers its queries
 
 
