@@ -24,14 +24,16 @@ def hashed(df: DataFrame, by: list[str], cols: list[str], spec: SketchSpec) -> D
 
 
 def count_distinct(
-    df: DataFrame, by: list[str], cols: list[str], *, method: str = "full", engine: str = "sql", detail: bool = False, spec: SketchSpec | None = None, **options
+    df: DataFrame, by: list[str], cols: list[str], *, method: str = "full", engine: str | None = None, detail: bool = False, spec: SketchSpec | None = None, **options
 ) -> DataFrame:
     """``by..., estimate`` for each group; without groups one row, 0 for no elements.
 
     ``detail`` adds ``format, raw, zeros, n_codes, bits``. ``engine``: sql (expressions only), arrow (packed partial
-    sketches, for few groups with many rows) or auto, which counts rows and groups first.
+    sketches, for few groups with many rows) or auto, which counts rows and groups first. By default a global count
+    with flagged codes is packed, as its list would be sorted in one task; all others are expressions.
     """
     spec = spec or SketchSpec.of(method, **options)
+    engine = engine or ("arrow" if not by and spec.sparse == "code" and spec.hash_bits == 64 else "sql")
     rows = hashed(df, by, cols, spec)
     if engine == "auto":
         seen = df.agg(F.count(F.lit(1)), F.approx_count_distinct(F.struct(*by), 0.05) if by else F.lit(1)).head()

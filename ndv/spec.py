@@ -49,6 +49,8 @@ class SketchSpec:
             raise ValueError("hash_bits must be 16, 32 or 64, and above p")
         if self.sparse != "none" and not self.p <= self.p_sparse <= 56:
             raise ValueError("p_sparse must be in p..56: codes have p_sparse + 7 bits")
+        if self.sparse != "none" and self.hash_bits != 64:
+            raise ValueError("sparse lists need a 64-bit hash")
         if self.sparse == "fixed" and self.p_sparse > 25:
             raise ValueError("32-bit pairs hold p_sparse up to 25")
 
