@@ -24,9 +24,10 @@ Equal sets are one class throughout, known by 64 bits of a digest of the set (of
 fall together: 1e-5 for 20 million). Components are found by alternating large and small stars.
 
 Defined results: a null text, or one without words, has an empty set and links with nothing; texts of fewer than five
-words are one shingle, equal only to the same words; repeated rows are rows of the result, with equal component;
-ties do not arise, as all links count; an empty table gives an empty result; ``join`` returns its own columns,
-``keep_one`` all columns of the input and, of repeated rows with the kept id, all.
+words are one shingle, equal only to the same words; repeated rows are rows of the result, with equal component (rows
+that share an id have to share their text); a row without an id links with nothing that has one; ties do not arise, as
+all links count; an empty table gives an empty result; ``join`` returns its own columns, ``keep_one`` all columns of the
+input and, of repeated rows with the kept id, all.
 """
 
 from __future__ import annotations
