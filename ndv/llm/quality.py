@@ -30,6 +30,8 @@ SAMPLE_ROWS = 4000
 NEIGHBOURS = 15
 DIMENSIONS = 24
 CUTOFF = 0.7
+#: Words added to a text's length where the share of repeated ones is taken.
+SHORT_WORDS = 12
 #: Power of the similarity in a vote.
 SHARPNESS = 8
 ROWS_AT_ONCE = 128
@@ -62,11 +64,12 @@ def terms(text: str | None) -> np.ndarray:
         out[:PAIRS] = np.sqrt(out[:PAIRS] / (len(kinds) - 1))
     n = len(words)
     lines = data.split(b"\n")
-    out[PAIRS] = sum(map(bytes.__eq__, words, words[1:])) / n
-    out[PAIRS + 1] = 1 - len(set(words)) / n
+    # a few repeated words of a short text say little, so shares are taken of a somewhat longer one
+    out[PAIRS] = sum(map(bytes.__eq__, words, words[1:])) / (n + SHORT_WORDS)
+    out[PAIRS + 1] = (n - len(set(words))) / (n + SHORT_WORDS)
     # among pairs of words natural prose repeats little, however long it is
-    out[PAIRS + 2] = 1 - len(set(zip(words, words[1:], strict=False))) / max(n - 1, 1) if n > 1 else 0.0
-    out[PAIRS + 3] = 1 - len(set(lines)) / len(lines)
+    out[PAIRS + 2] = (n - 1 - len(set(zip(words, words[1:], strict=False)))) / (n + SHORT_WORDS)
+    out[PAIRS + 3] = (len(lines) - len(set(lines))) / (len(lines) + 1)
     out[PAIRS:] = np.sqrt(out[PAIRS:])
     return out
 
