@@ -46,6 +46,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: Rows of a few short columns that may be broadcast.
+FEW_ROWS = 1_000_000
+
+
+def few(rows: DataFrame, limit: int = FEW_ROWS) -> DataFrame:
+    """Rows of a few short columns, with a broadcast hint only if they are counted and found to be few."""
+    return F.broadcast(rows) if rows.count() <= limit else rows
+
+
 def texts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Two columns ``id, text``; a null text counts as the empty one, other columns are left behind."""
     return df.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))

@@ -41,7 +41,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ndv.llm.common import cut, lean, texts
+from ndv.llm.common import cut, few, lean, texts
 
 SHINGLE = 5
 PERCENT = 75
@@ -51,8 +51,8 @@ BAND_RATIO = 2.37
 SMALL, MEDIUM = 8, 64
 #: Sets in the sample that tells frequent hashes, and occurrences in it from which a hash is frequent.
 SAMPLE_SETS, FREQUENT = 8192, 4
-#: Rows that a group of keys should have; ids that may be broadcast (8 bytes each).
-GROUP_ROWS, BROADCAST_IDS = 1_000_000, 1_000_000
+#: Rows that a group of keys should have.
+GROUP_ROWS = 1_000_000
 BINS = 128
 CHUNK_BYTES, FLUSH_ROWS = 300_000, 600_000
 
@@ -344,11 +344,6 @@ def _cross(table: pa.Table) -> pa.Table:
     return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b)})
 
 
-def few(ids: DataFrame, limit: int = BROADCAST_IDS) -> DataFrame:
-    """A table of distinct ids, with a broadcast hint only if it is counted and found small."""
-    return F.broadcast(ids) if ids.count() <= limit else ids
-
-
 def links_of(pairs: DataFrame, classes: DataFrame, rows: DataFrame, percent: int) -> DataFrame:
     """The pairs of classes that link."""
     known = lambda x: classes.select(F.col("node").alias(x), F.col("n").alias(f"n_{x}"), F.col("bins").alias(f"bins_{x}"))

@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ndv.llm.common import cut, few
+
 LEAST_BYTES = 1000
 RECORDS_PER_FILE = 1000
 # fixed values of the format
@@ -64,7 +66,8 @@ def plan_records(
         .where("n > 1")
         .select("digest", "winner")
     )
-    return rows.join(repeated, "digest", "left")
+    # payloads stay where they are as long as the repeated digests are few enough to be sent around
+    return rows.join(few(cut(repeated)), "digest", "left")
 
 
 def write_archives(pages: DataFrame, path: str, records_per_file: int = RECORDS_PER_FILE, **columns) -> None:
