@@ -2,7 +2,7 @@
 
 Words are runs of non-white-space in ASCII lower case, a shingle is five words in a row. A document is contaminated
 by an item if a window with as many words as the item has a weighted-shingle similarity (multiset Jaccard) of at
-least ``similarity`` with it.
+least ``similarity`` with it. Of a document with fewer words than the item, the whole is the only window.
 
 A window that shares no shingle with an item has similarity 0, so only windows over such a shared shingle are
 fingerprinted. Each window gets a 64-bit SimHash of its shingles. The items' fingerprints stand in a multi-index of
@@ -111,24 +111,27 @@ class Items:
             if s in known:
                 for n in lengths[s]:
                     starts.setdefault(n, set()).update(range(max(0, p + SHINGLE - n), min(p, len(words) - n) + 1))
-        best: dict[int, tuple[float, int]] = {}
-        for n in sorted(starts):
-            if not (at := sorted(starts[n])):
-                continue
+        best: dict[int, tuple[float, int, int]] = {}
+        for size in sorted(starts):
+            n = min(size, len(words))
+            if n < size:  # the whole document, if it has shingles enough
+                at = [0] if (n - SHINGLE + 1) / (size - SHINGLE + 1) >= similarity else []
+            else:
+                at = sorted(starts[size])
             for run in runs(at):
                 low, high = run[0], run[-1] + n
                 local = list(shingles_of(words[low:high]))
                 sums = np.concatenate([np.zeros((1, 64), np.int32), np.cumsum(signs(local), axis=0, dtype=np.int32)])
                 begin = np.array(run) - low
                 prints = packed(sums[begin + n - SHINGLE + 1] - sums[begin])
-                for w, i in zip(*(x.tolist() for x in self.candidates(prints, n)), strict=True):
+                for w, i in zip(*(x.tolist() for x in self.candidates(prints, size)), strict=True):
                     b = begin[w]
                     share = weighted_jaccard(Counter(local[b : b + n - SHINGLE + 1]), self.counts[i])
-                    if share >= similarity and share > best.get(i, (0.0, 0))[0]:
-                        best[i] = (share, run[w])
+                    if share >= similarity and share > best.get(i, (0.0, 0, 0))[0]:
+                        best[i] = (share, run[w], n)
                         if first:
                             return [(self.ids[i], share, run[w], n)]
-        return [(self.ids[i], share, at, int(self.sizes[i])) for i, (share, at) in sorted(best.items())]
+        return [(self.ids[i], *found) for i, found in sorted(best.items())]
 
 
 def runs(at: list[int]) -> Iterator[list[int]]:

@@ -156,6 +156,41 @@ def test_decontamination_equals_all_windows(spark, docs, none):
     assert decontaminate.clean(d, b.where("false")).count() == len(texts)
 
 
+def brute_whole(texts, items):
+    """Hits of documents that have fewer words than the item."""
+    counts = lambda words: decontaminate.Counter(decontaminate.shingles_of(words))
+    out = {}
+    for i, text in texts:
+        for j, item in items:
+            words, own = decontaminate.words_of(text), decontaminate.words_of(item)
+            share = decontaminate.weighted_jaccard(counts(words), counts(own))
+            if len(words) < len(own) and share >= 0.75:
+                out[i, j] = (share, 0, len(words))
+    return out
+
+
+def test_decontamination_of_documents_shorter_than_the_item(spark):
+    rng = random.Random(9)
+    items = [(j, " ".join(f"w{rng.randint(0, 400)}" for _ in range(n))) for j, n in enumerate((9, 20, 40, 60, 60))]
+    items.append((5, items[4][1] + " and more"))
+    texts = []
+    for _, item in items:
+        words = item.split()
+        n = len(words)
+        parts = [words[1:], words[:-1], words[: n * 4 // 5 + 1], words[: n // 2], words[: n // 2] + words[n // 2 + 1 :], words[:4], []]
+        texts += [" ".join(x) for x in parts]
+    texts = list(enumerate(texts))
+    want = brute_whole(texts, items) | {k: (share, 0, len(items[k[1]][1].split())) for k, share in brute_hits(texts, items).items()}
+    d = spark.createDataFrame(texts, "doc_id long, text string")
+    b = spark.createDataFrame(items, "item_id long, text string")
+    for part_bytes in (decontaminate.PART_BYTES, 900):
+        found = decontaminate.find(d, b, part_bytes=part_bytes).collect()
+        got = {(r.doc_id, r.item_id): (r.similarity, r.n_words) for r in found}
+        assert got == {k: (share, n) for k, (share, _, n) in want.items()} and len(found) == len(want) > 20
+    left = {r.doc_id for r in decontaminate.clean(d, b).collect()}
+    assert left == {i for i, _ in texts} - {i for i, _ in want}
+
+
 # ---- quality
 
 
