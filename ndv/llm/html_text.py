@@ -6,9 +6,12 @@ share of links. A node's density sum adds the densities of its children; the nod
 article. The smallest density on the path from that node to the body is the threshold under which other children
 of the chosen subtree, such as link lists, are left out.
 
-Elements that are never article text by their kind (scripts, styles, forms, menus, footers, asides and the like) or
-by a word of their class, id or role (adverts, comments, notices, sidebars) are taken out before densities are
-computed. White space inside a block becomes one space, blocks are joined by one space.
+Elements that are never article text by their kind (scripts, styles, menus, footers, asides and the like) are taken
+out before densities are computed. Forms, and elements with a listed class, id or role (adverts, comments, notices,
+sidebars), go too, unless they hold most of the page's text outside links and no article stands beside them; comments
+go unless they are most of that text and less than a paragraph is left beside them. A listed word that is only a piece of a
+class, or that names a part of an article inside one, takes an element out only if that is links by more than half.
+White space inside a block becomes one space, blocks are joined by one space.
 
 Defined results: a null or empty page, or one without text, gives the empty text; a page without markup gives its
 text; unclosed or misnested tags are closed where their parent closes; if everything has been taken out as no
@@ -21,7 +24,7 @@ from __future__ import annotations
 import html
 import math
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -57,28 +60,39 @@ NOT_ARTICLE = frozenset(
     " recommended recommendations widget share sharing social footer contentinfo masthead toolbar search form".split()
 )
 COMMENTS = frozenset("comment comments commentlist disqus replies reply respond discussion".split())
-#: Ways to be taken out: for certain, or unless the element holds an article or its headline.
-UNLESS, SURE = 1, 2
+#: Pieces of longer names that still mean comments.
+COMMENT_PIECES = COMMENTS - {"reply", "respond", "discussion"}
+#: Words that inside an article name parts of its layout or its sections.
+IN_ARTICLE = frozenset("widget header side form related discussion".split())
+#: Ways to be taken out: if it is links, unless it holds an article, its headline or most of the text, unless the page
+#: is a discussion, or for certain.
+LINKS, UNLESS, COMMENT, SURE = 1, 2, 3, 4
+CONTROLS = frozenset("button input select textarea".split())
+#: Text outside links for each control and once more, under which a form holds labels only.
+FORM_CHARS = 25
+#: Text outside links under which the rest of a page is no article beside its comments.
+PARAGRAPH = 100
 #: A start, an end, a comment, or a declaration.
 TAG = re.compile(
     r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S
 )
 ATTRIBUTE = re.compile(r"""([a-zA-Z-]+)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""")
 WORD = re.compile(r"[a-z0-9]+")
+HIDDEN = re.compile(r"type\s*=\s*[\"']?hidden", re.I)
 
 
 class Node:
-    __slots__ = ("name", "out", "holds", "parent", "children", "chars", "tags", "link_chars", "link_tags", "sum", "density")
+    __slots__ = ("name", "out", "holds", "parent", "children", "controls", "chars", "tags", "link_chars", "link_tags", "sum", "density")
 
     def __init__(self, name: str, parent: Node | None, out: int):
         self.name, self.parent, self.out, self.holds = name, parent, out, False
         self.children: list[Node | str] = []
-        self.chars = self.tags = self.link_chars = self.link_tags = 0
+        self.controls = self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.sum = self.density = 0.0
 
 
-def out_by_attributes(name: str, attributes: str) -> int:
-    """How an element's attributes take it out: SURE, UNLESS it holds an article, or not (0)."""
+def out_by_attributes(name: str, attributes: str, here: Node) -> int:
+    """How an element's attributes take it out, or 0; ``here`` is what it stands in."""
     if not attributes or attributes.isspace():
         return 0
     if name in ("html", "body"):
@@ -88,13 +102,18 @@ def out_by_attributes(name: str, attributes: str) -> int:
         key, value = key.lower(), value.strip("\"'").lower()
         if key in ("class", "id", "role"):
             if name in ("article", "main"):  # their classes often name parts of theirs
-                out = max(out, SURE * (not COMMENTS.isdisjoint(value.split())))
+                out = max(out, COMMENT * (not COMMENTS.isdisjoint(value.split())))
                 continue
-            words = WORD.findall(value)
-            if not COMMENTS.isdisjoint(words):
-                return SURE
-            if not NOT_ARTICLE.isdisjoint(words):
-                out = UNLESS
+            pieces = set(WORD.findall(value))
+            if COMMENTS.isdisjoint(pieces) and NOT_ARTICLE.isdisjoint(pieces):
+                continue
+            words = set(value.split())
+            if in_article(here):
+                words -= IN_ARTICLE
+            if not COMMENTS.isdisjoint(words) or not COMMENT_PIECES.isdisjoint(pieces):
+                out = COMMENT
+            else:
+                out = max(out, LINKS if NOT_ARTICLE.isdisjoint(words) else UNLESS)
         elif key == "aria-hidden" and value == "true":
             return SURE
         elif key == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value):
@@ -133,8 +152,9 @@ def parse(page: str) -> Node:
             here = closed(here, {"p"})
         if name in CLOSES:
             here = closed(here, CLOSES[name])
-        out = SURE if name in OUT or name == "header" and page_header(here) else out_by_attributes(name, m[3])
+        out = SURE if name in OUT or name == "header" and page_header(here) else out_by_attributes(name, m[3], here)
         node = Node(name, here, max(out, UNLESS * (name == "form")))
+        node.controls = int(name in CONTROLS and not HIDDEN.search(m[3]))
         here.children.append(node)
         if name in ("article", "main", "h1") and not node.out:
             up = here
@@ -170,13 +190,73 @@ def page_header(here: Node | None) -> bool:
     return True
 
 
+def in_article(here: Node | None) -> bool:
+    while here is not None:
+        if here.name in ("article", "main"):
+            return True
+        here = here.parent
+    return False
+
+
+def apart(a: Node, b: Node) -> bool:
+    """Neither stands in the other."""
+    for top, node in ((a, b), (b, a)):
+        while node is not None and node is not top:
+            node = node.parent
+        if node is top:
+            return False
+    return True
+
+
 def measure(root: Node) -> list[Node]:
     """All nodes that stay, parents first, with their counts."""
+    for node in reversed(all_of(root)):
+        node.controls += sum(c.controls for c in node.children if isinstance(c, Node))
+    order = counted(root, lambda c: c.out != SURE)
+    if not any(n.out for n in order):
+        return order
+    plain = lambda node: node.chars - node.link_chars
+    whole = plain(root)
+    named = [n for n in order if n.name in ("article", "main") and not n.out and plain(n)]
+
+    def stays(node: Node) -> bool:
+        if not node.out or node.out < COMMENT and node.holds:
+            return True
+        if node.out == LINKS:
+            return 2 * node.link_chars <= node.chars
+        most = 2 * plain(node) > whole and plain(node) >= FORM_CHARS * (1 + node.controls)
+        return node.out == UNLESS and most and not any(apart(n, node) for n in named)
+
+    # a page that is comments and hardly anything else is a discussion
+    said, gone, todo = 0, 0, [root]
+    while todo:
+        for c in todo.pop().children:
+            if isinstance(c, Node) and c.out != SURE:
+                if stays(c):
+                    todo.append(c)
+                else:
+                    gone += plain(c)
+                    said += plain(c) * (c.out == COMMENT)
+    if 2 * said > whole and whole - gone < PARAGRAPH:
+        return counted(root, lambda c: c.out == COMMENT or stays(c))
+    return counted(root, stays)
+
+
+def all_of(root: Node) -> list[Node]:
+    """All nodes, parents first."""
+    order = [root]
+    for node in order:
+        order += [c for c in node.children if isinstance(c, Node)]
+    return order
+
+
+def counted(root: Node, stays: Callable[[Node], bool]) -> list[Node]:
+    """The nodes that stay, parents first, with their counts; the others are taken out."""
     order, todo = [], [root]
     while todo:
         node = todo.pop()
         order.append(node)
-        node.children = [c for c in node.children if isinstance(c, str) or not c.out or c.out == UNLESS and c.holds]
+        node.children = [c for c in node.children if isinstance(c, str) or stays(c)]
         todo += [c for c in reversed(node.children) if isinstance(c, Node)]
     for node in reversed(order):
         own = sum(len(c) - c.count(" ") - c.count("\n") for c in node.children if isinstance(c, str))
@@ -229,7 +309,7 @@ def main_node(order: list[Node]) -> tuple[Node, float]:
         named = named.parent
     if named is not None:
         return named, least
-    while best.parent is not None and best.parent.name not in ("body", "html", "#root") and best is not body:
+    while best.parent is not None and best.parent.name not in ("body", "html", "form", "#root") and best is not body:
         if not any(c is not best and c.chars > c.link_chars and c.density >= least for c in best.parent.children if isinstance(c, Node)):
             break
         best = best.parent

@@ -311,6 +311,33 @@ def test_html_on_the_given_pages(spark):
         assert r.text == want and r.n_chars == len(want)
 
 
+def test_html_listed_words_and_forms_weigh_against_text():
+    para = "This sentence stands for the body of a page and has no links. " * 4
+    more = "Another paragraph that tells the rest of the story at some length. " * 4
+    two = f"<p>{para}</p><p>{more}</p>"
+    text = f"{para}{more}".strip()
+    menu = '<ul><li><a href="/a">Home page</a><li><a href="/b">All products</a></ul>'
+    login = "<form><label>Your name</label><input><label>Your password</label><input type=password><button>Go</button></form>"
+    widget = lambda body, kind="text-editor": f'<div class="elementor-widget elementor-widget-{kind}"><div class="elementor-widget-container">{body}</div></div>'
+    asked = {
+        f'<body><form method=post><input type=hidden name=state><div class="menu">{menu}</div><div id="c">{two}</div><input><div class="foot">x</div></form></body>': text,
+        f"<body>{login}<div>{two}</div></body>": text,
+        f"<body>{login}</body>": "",
+        f"<body>{widget('<h2>Head</h2>', 'heading')}{widget(two)}{widget(menu, 'nav')}</body>": text,
+        f"<body><article>{widget('<h2>Head</h2>', 'heading')}{widget(f'<p>{para}</p>')}{widget(f'<p>{more}</p>')}{widget(menu, 'nav')}</article></body>": f"Head {text}",
+        f'<body><article><section id="intro"><p>{para}</p></section><section id="related-work"><p>{more}</p></section></article></body>': text,
+        f'<body><article><section><p>{para}</p></section><section id="discussion"><p>{more}</p></section></article></body>': text,
+        f'<body><div class="replies">{two}</div></body>': text,
+        f'<body><h1>Subject</h1><div class="reply"><p>{para}</p></div><div class="reply"><p>{more}</p></div></body>': f"Subject {text}",
+        f'<body><div class="post"><p>{para}</p></div><div id="comments">{two * 5}</div></body>': para.strip(),
+        f'<body><div class="ad">{more}</div><article><p>Short.</p></article></body>': "Short.",
+        f'<body><article><p>{para}</p></article><div id="comments">{two * 5}</div></body>': para.strip(),
+        f'<body><article><p>{para}</p><div class="comment-list">{more}</div><div class="ad">Buy this thing today</div></article></body>': para.strip(),
+    }
+    for page, want in asked.items():
+        assert html_text.extract_text(page) == want, page
+
+
 # ---- shards
 
 
