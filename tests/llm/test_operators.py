@@ -266,6 +266,79 @@ def test_join_at_other_similarities(spark, percent):
     assert got == brute_components(rows, percent)
 
 
+def test_join_with_blocks_salts_and_stars_of_few(spark, monkeypatch):
+    for name, value in (("BLOCK", 3), ("STAR", 2), ("SETTLED", 3), ("SALT_LEVEL", 1), ("FREQUENT", 2)):
+        monkeypatch.setattr(jaccard_join, name, value)
+    rows = made_texts(400, 11)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.join(df).collect()}
+    assert got == brute_components(rows)
+
+
+@pytest.mark.parametrize("share", [None, 0.6, 1.0, 1.5])
+def test_linked_sets_share_a_key(share):
+    """Pigeonhole of contents and one-deletion neighbourhoods: few segments make all sets thin, many none."""
+    rng = np.random.default_rng(3)
+    bands = jaccard_join.Bands()
+    if share:
+        bands.chosen = {j: max(2, int(share * (bands.bound(bands.low[j + 1], bands.low[j + 1]) + 1))) for j in range(3, 12)}
+    pool = np.sort(rng.integers(0, 1 << 63, 60, dtype=np.uint64))
+    frequent = (pool, np.arange(60) % 9 + 5)
+    thin = pairs = 0
+    with np.errstate(over="ignore"):
+        for _ in range(400):
+            n = int(rng.choice([12, 20, 22, 40, 48, 60, 100, 115, 200, 280, 400]))
+            both = np.unique(np.concatenate([rng.integers(0, 1 << 63, n, dtype=np.uint64) * np.uint64(2), rng.choice(pool, n // 5)]))
+            a, b = (np.setdiff1d(both, rng.choice(both, int(len(both) * x))) for x in (rng.random() * 0.2, rng.random() * 0.2))
+            b = np.union1d(b, rng.integers(0, 1 << 63, int(n * rng.random() * 0.1), dtype=np.uint64))
+            if len(a) < 20 or not jaccard_join.linked(a, b, 75):
+                continue
+            pairs += 1
+            keys = [np.concatenate([k for k, _ in jaccard_join.signatures(s, bands, frequent)]) for s in (a, b)]
+            assert len(np.intersect1d(*keys))
+            thin += len(keys[0]) > len(a)
+    assert pairs > 150 and (thin > 10) == (share in (0.6, 1.0))
+
+
+def test_equal_keys_have_equal_costs():
+    rng = np.random.default_rng(5)
+    bands = jaccard_join.Bands()
+    bands.chosen = {j: 20 for j in range(3, 12)}
+    s = np.sort(rng.integers(0, 1 << 63, 60, dtype=np.uint64))
+    frequent = (s[::2], np.arange(30) % 4 + 17)
+    with np.errstate(over="ignore"):
+        want = {}
+        for part in (s, s[:-3], s[5:], np.delete(s, [7, 30])):
+            for keys, cost in jaccard_join.signatures(part, bands, frequent):
+                for k, c in zip(keys.tolist(), cost.tolist()):
+                    assert want.setdefault(k, c) == c
+
+
+def test_bitmaps_bound_differences():
+    rng = np.random.default_rng(7)
+    for n, m in ((5, 6), (40, 50), (130, 128), (1000, 1300)):
+        a = np.unique(rng.integers(0, 1 << 63, n, dtype=np.uint64))
+        b = np.union1d(a[n // 4 :], rng.integers(0, 1 << 63, max(m - n, 0) + n // 4, dtype=np.uint64))
+        x, y = (np.frombuffer(jaccard_join.bitmap(s), np.uint64) for s in (a, b))
+        while len(x) != len(y):
+            x, y = (jaccard_join.halved(x), y) if len(x) > len(y) else (x, jaccard_join.halved(y))
+        apart = len(np.setxor1d(a, b))
+        assert apart * 0.5 <= np.bitwise_count(x ^ y).sum() <= apart
+
+
+def test_keep_one_of_repeated_and_nameless_rows(spark):
+    text = " ".join(f"w{i}" for i in range(40))
+    near = text + " more"
+    rows = [(5, text, "a"), (5, text, "a"), (5, near, "b"), (None, text, "c"), (None, "other words stand here now", "d"), (None, "other words stand here now", "e"), (7, near, "f"), (8, "", "g"), (9, None, "h"), (5, "a b", "i")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, th string")
+    got = jaccard_join.keep_one(df)
+    assert got.columns == df.columns
+    kept = sorted((r.doc_id is None, r.doc_id, r.text) for r in got.collect())
+    assert [k[1:] for k in kept if k[1] in (8, 9)] == [(8, ""), (9, None)]
+    assert sum(k[2] in (text, near) for k in kept) == 1 and sum(k[2] == "other words stand here now" for k in kept) == 1 and (False, 5, "a b") in kept
+    assert len(kept) == 5
+
+
 def test_join_on_odd_rows(docs, none):
     got = {r.doc_id: r.component_id for r in jaccard_join.join(docs).collect()}
     assert got == {0: 0, 1: 1, 2: 2, 3: 0, 4: 4, 5: 5}
