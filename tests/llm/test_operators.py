@@ -525,11 +525,64 @@ def test_archives_reject_markers_inside_payloads(spark, tmp_path):
     assert warc.read_archives(spark, str(tmp_path / "e")).count() == 0
 
 
+def test_archives_of_hostile_payloads_read_by_several_tasks(spark, tmp_path):
+    fake = "WARC/1.0\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:page:99>\r\nContent-Length: 5\r\n\r\nhello\r\n\r\n"
+    bodies = [
+        "WARC/1.0\r\nContent-Length: \u00b2\r\n\r\n", "WARC/1.0\r\nContent-Length: \u0665\r\n\r\nhello\r\n\r\n", fake * 400, "x" * 20_000, fake, "\r\n\r\n" + fake + "\r\n\r\n",
+        "WARC/1.0\r\n" * 50, "WARC/1.", "", None, "WARC/1.0\r\nContent-Length: 99999999999999999999999\r\n\r\n", "WARC/1.0\r\nno colon\r\n\r\n", ("y" * 300 + fake) * 30,
+    ]
+    rows = [(i, f"http://h/{i}/WARC/1.0", bodies[i % len(bodies)] if i < 200 else "z" * (i % 700), "c") for i in range(600)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string, file string").coalesce(1)
+    path = str(tmp_path / "w")
+    warc.write_archives(df, path, records_per_file=100_000)
+    want = {i: (len((h or "").encode()), hashlib.sha1((h or "").encode()).hexdigest()) for i, _, h, _ in rows}
+    old = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    try:
+        for size in (old, "64k", "3000b"):
+            spark.conf.set("spark.sql.files.maxPartitionBytes", size)
+            found = warc.read_archives(spark, path).collect()
+            assert len({r.file for r in found}) == 1 and len(found) == len(rows)
+            assert {int(r.record_id[10:-1]): (r.payload_bytes, r.payload_digest) for r in found} == want and all(r.digest_ok for r in found)
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", old)
+
+
+def test_archive_of_100_000_false_markers_takes_linear_time():
+    import time
+
+    began = time.perf_counter()
+    for piece in [b"WARC-Type: response\r\n"] * 100_000 + [b"Content-Length: 5\r\n\r\nhello"] * 1000 + [b"a: b\r\n" * 200_000]:
+        warc.described(piece)
+    assert time.perf_counter() - began < 5
+
+
+def test_broken_archives_end_where_they_break(spark, tmp_path):
+    record = lambda i, body: b"WARC/1.0\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:page:%d>\r\nContent-Length: %d\r\n\r\n%s" % (i, len(body), body)
+    for n, data in enumerate([
+        record(1, b"abc") + b"\r\n\r\n" + record(2, b"d") + b"\r\nxx" + record(3, b"e") + b"\r\n\r\n",
+        record(1, b"abc") + b"\r\n\r\n" + record(2, b"d" * 40)[:-9],
+        b"rubbish\r\n\r\n" + record(7, b"abc") + b"\r\n\r\n",
+    ]):
+        (tmp_path / f"f{n}").write_bytes(data)
+    got = sorted((r.file[-1], int(r.record_id[10:-1])) for r in warc.read_archives(spark, str(tmp_path)).collect())
+    assert got == [("0", 1), ("0", 2), ("1", 1), ("1", 2)]
+
+
 def test_pointer_jumping():
-    at = np.array([0, 10, 15, 30, 44])
-    assert warc.reachable(at, np.array([10, 30, 44, 44, -1])).tolist() == [True, True, False, True, True]
-    assert warc.reachable(np.array([5, 10]), np.array([10, -1])).tolist() == [False, False]
-    assert warc.reachable(np.zeros(0, int), np.zeros(0, int)).tolist() == []
+    at, ok = np.array([0, 10, 15, 30, 44]), np.ones(5, bool)
+    assert warc.reached(at, np.array([10, 30, 44, 44, -1]), ok, np.array([0])).tolist() == [True, True, False, True, True]
+    assert warc.reached(at, np.array([10, 30, 44, 44, -1]), ok & (at != 30), np.array([0])).tolist() == [True, True, False, False, False]
+    assert warc.reached(np.array([5, 10]), np.array([10, -1]), ok[:2], np.array([0])).tolist() == [False, False]
+    assert warc.reached(np.zeros(0, int), np.zeros(0, int), np.zeros(0, bool), np.zeros(0, int)).tolist() == []
     n = 5000
     chain = np.arange(n) * 7
-    assert warc.reachable(chain, np.append(chain[1:], -1)).all()
+    assert warc.reached(chain, np.append(chain[1:], -1), np.ones(n, bool), np.array([0])).all()
+    assert (warc.leaving(chain, chain + 7, np.ones(n, bool), n * 7) == n * 7).all()
+    assert warc.leaving(at, np.array([10, 60, 30, 50, -1]), ok, 50).tolist() == [60, 60, 50, 50, -1]
+
+
+def test_chains_over_many_ranges(spark):
+    rows = [("a", k, 10 * k, 10 * (k + 1) if k < 36 else -1) for k in range(37)] + [("a", k, 10 * k + 5, 10 * k + 15) for k in range(37)]
+    exits = spark.createDataFrame(rows, "file string, block long, at long, out long")
+    starts = spark.createDataFrame([("a", 0), ("b", 0)], "file string, at long")
+    assert sorted(r["at"] for r in warc.entered(exits, starts).collect()) == [10 * k for k in range(37)]
