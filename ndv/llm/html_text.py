@@ -2,9 +2,10 @@
 
 Every node of the page's tree gets the number of characters and tags below it, and of those inside links. Its
 composite density is its characters per tag, scaled by how little of it is link text against the page's overall
-share of links. A node's density sum adds the densities of its children; the node with the largest sum holds the
-article. The smallest density on the path from that node to the body is the threshold under which other children
-of the chosen subtree, such as link lists, are left out.
+share of links. A node's density sum adds the densities of its children; the node with the largest sum is chosen. The
+smallest density on the path from that node to the body is the threshold: the choice goes up as long as text beside
+it reaches the threshold, at most to an ``article`` or ``main`` element, whose like beside it that reaches the threshold
+is taken too; children of what is chosen that do not reach it, such as link lists, are left out.
 
 Elements that are never article text by their kind (scripts, styles, menus, footers, asides and the like) are taken
 out before densities are computed. Forms, and elements with a listed class, id or role (adverts, comments, notices,
@@ -14,7 +15,8 @@ class, or that names a part of an article inside one, takes an element out only
 White space inside a block becomes one space, blocks are joined by one space.
 
 Defined results: a null or empty page, or one without text, gives the empty text; a page without markup gives its
-text; unclosed or misnested tags are closed where their parent closes; if everything has been taken out as no
+text; unclosed or misnested tags are closed where their parent closes, a tag without end ends the page, and a quote
+without its like is a sign like others; elements deeper than ``DEEPEST`` stand beside each other there; if everything has been taken out as no
 article, the text is empty; rows are independent, so ties and repeated rows need no rule, and of nodes with equal
 sums the outermost that comes first is chosen; an empty table gives an empty result; other columns are left behind.
 """
@@ -24,6 +26,7 @@ from __future__ import annotations
 import html
 import math
 import re
+from collections import Counter
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -72,12 +75,18 @@ CONTROLS = frozenset("button input select textarea".split())
 FORM_CHARS = 25
 #: Text outside links under which the rest of a page is no article beside its comments.
 PARAGRAPH = 100
-#: A start, an end, a comment, or a declaration.
-TAG = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S
-)
-ATTRIBUTE = re.compile(r"""([a-zA-Z-]+)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""")
+NAMED = ("article", "main")
+#: Beside a chosen child of the body, what speaks for the whole body.
+BLOCKS_OF_TEXT = frozenset("p h1 h2 h3 h4 blockquote pre ul ol dl table".split())
+#: Levels of elements; what is nested deeper stays at the last one.
+DEEPEST = 512
+# patterns: none of them looks at any sign more than a few times, whatever the page
+TAG = re.compile(r"<(?:!--|[!?]|(/?)([a-zA-Z][^\s/>]*+))")
+TAG_STOP = re.compile(r""">|=\s*+(["'])""")
+ATTRIBUTE = re.compile(r"""(?<![a-zA-Z-])([a-zA-Z-]++)\s*+=\s*+("[^"]*+"|'[^']*+'|[^\s"'>]++)""")
+LONG_NUMBER, LEADING_ZEROS = re.compile(r"&#[0-9]{8,};?"), re.compile(r"&#0+(?=[0-9])")
 WORD = re.compile(r"[a-z0-9]+")
+RAW_END = {name: re.compile(rf"</{name}(?=[\s/>])", re.I) for name in RAW}
 HIDDEN = re.compile(r"type\s*=\s*[\"']?hidden", re.I)
 
 
@@ -121,10 +130,28 @@ def out_by_attributes(name: str, attributes: str, here: Node) -> int:
     return SURE if re.search(r"(?:^|\s)hidden(?:\s|=|$)", attributes) else out
 
 
+def tag_end(page: str, at: int, last: dict[str, int]) -> int:
+    """Where the tag whose attributes begin here has its closing sign, or -1; ``last``: the page's last quotes."""
+    while (m := TAG_STOP.search(page, at)) is not None:
+        if m[1] is None:
+            return m.start()
+        at = page.find(m[1], m.end()) + 1 if m.end() <= last[m[1]] else m.end()
+    return -1
+
+
 def parse(page: str) -> Node:
     """Tree of the page; text stays undecoded in it."""
     root = Node("#root", None, 0)
-    at, here, size = 0, root, len(page)
+    at, here, depth, size = 0, root, 0, len(page)
+    last = {q: page.rfind(q) for q in "\"'"}
+    opened: Counter[str] = Counter()
+
+    def leave(to: Node) -> None:
+        nonlocal here, depth
+        while here is not to:
+            opened[here.name] -= 1
+            here, depth = here.parent, depth - 1
+
     while at < size:
         m = TAG.search(page, at)
         if m is None:
@@ -134,27 +161,33 @@ def parse(page: str) -> Node:
             here.children.append(page[at : m.start()])
         at = m.end()
         if m[2] is None:
+            end = page.find("-->", at) + 2 if m[0] == "<!--" else page.find(">", at)
+            at = end + 1 if end > 1 else size
             continue
-        name = m[2].lower()
+        end = tag_end(page, at, last)
+        if end < 0:
+            break
+        name, attributes = m[2].lower(), page[at:end]
+        at = end + 1
         if m[1]:
-            node = here
+            node = here if opened[name] else root
             while node is not root and node.name != name:
                 if name in INLINE and node.name not in INLINE:  # an inline end tag does not close a block
                     node = root
                     break
                 node = node.parent
             if node is not root:
-                here = node.parent
+                leave(node.parent)
             elif name == "p":
                 here.children.append(Node("p", here, 0))
             continue
-        if name in ENDS_P:
-            here = closed(here, {"p"})
+        if name in ENDS_P and opened["p"]:
+            leave(closed(here, {"p"}))
         if name in CLOSES:
-            here = closed(here, CLOSES[name])
-        out = SURE if name in OUT or name == "header" and page_header(here) else out_by_attributes(name, m[3], here)
+            leave(closed(here, CLOSES[name]))
+        out = SURE if name in OUT or name == "header" and page_header(here) else out_by_attributes(name, attributes, here)
         node = Node(name, here, max(out, UNLESS * (name == "form")))
-        node.controls = int(name in CONTROLS and not HIDDEN.search(m[3]))
+        node.controls = int(name in CONTROLS and not HIDDEN.search(attributes))
         here.children.append(node)
         if name in ("article", "main", "h1") and not node.out:
             up = here
@@ -162,10 +195,12 @@ def parse(page: str) -> Node:
                 up.holds = True
                 up = up.parent
         if name in RAW:
-            end = re.compile(rf"</{name}\s*[^>]*>", re.I).search(page, at)
-            at = end.end() if end else size
-        elif name not in VOID and not m[3].endswith("/"):
-            here = node
+            end = RAW_END[name].search(page, at)
+            at = page.find(">", end.end()) + 1 if end else size
+            at = at or size
+        elif name not in VOID and not attributes.endswith("/") and depth < DEEPEST:
+            here, depth = node, depth + 1
+            opened[name] += 1
     return root
 
 
@@ -198,14 +233,15 @@ def in_article(here: Node | None) -> bool:
     return False
 
 
-def apart(a: Node, b: Node) -> bool:
-    """Neither stands in the other."""
-    for top, node in ((a, b), (b, a)):
-        while node is not None and node is not top:
-            node = node.parent
-        if node is top:
-            return False
-    return True
+def within_or_around(order: list[Node], named: list[Node]) -> dict[int, int]:
+    """For each node, how many of the named ones stand in it, around it, or are it. ``order``: parents first."""
+    chosen = {id(n) for n in named}
+    inside, around = {id(n): int(id(n) in chosen) for n in order}, {id(order[0]): 0}
+    for node in order[1:]:
+        around[id(node)] = around[id(node.parent)] + (id(node.parent) in chosen)
+    for node in reversed(order[1:]):
+        inside[id(node.parent)] += inside[id(node)]
+    return {k: inside[k] + around[k] for k in inside}
 
 
 def measure(root: Node) -> list[Node]:
@@ -218,6 +254,7 @@ def measure(root: Node) -> list[Node]:
     plain = lambda node: node.chars - node.link_chars
     whole = plain(root)
     named = [n for n in order if n.name in ("article", "main") and not n.out and plain(n)]
+    near = within_or_around(order, named)
 
     def stays(node: Node) -> bool:
         if not node.out or node.out < COMMENT and node.holds:
@@ -225,7 +262,7 @@ def measure(root: Node) -> list[Node]:
         if node.out == LINKS:
             return 2 * node.link_chars <= node.chars
         most = 2 * plain(node) > whole and plain(node) >= FORM_CHARS * (1 + node.controls)
-        return node.out == UNLESS and most and not any(apart(n, node) for n in named)
+        return node.out == UNLESS and most and near[id(node)] == len(named)
 
     # a page that is comments and hardly anything else is a discussion
     said, gone, todo = 0, 0, [root]
@@ -283,8 +320,8 @@ def composite(node: Node, page_links: float, page_chars: float) -> float:
     return chars / tags * math.log(max(ratio, math.e)) / math.log(base)
 
 
-def main_node(order: list[Node]) -> tuple[Node, float]:
-    """The node with the largest density sum, and the least density on the way from it to the body."""
+def chosen(order: list[Node]) -> tuple[list[Node], float]:
+    """The nodes that hold the article, and the least density on the way from them to the body."""
     body = next((n for n in order if n.name == "body"), order[0])
     for node in order:
         node.density = composite(node, body.link_chars, body.chars)
@@ -300,20 +337,30 @@ def main_node(order: list[Node]) -> tuple[Node, float]:
         if node is body:
             break
         node = node.parent
+
+    def dense(c: Node | str) -> bool:
+        return isinstance(c, Node) and c is not best and c.chars > c.link_chars and c.density >= least
+
     # a subtree that is one paragraph of an article stands for the article around it
     while best.parent is not None and best.name in INLINE | {"p"}:
         best = best.parent
-    # where the article is told by its tag, that is the subtree; else go up while siblings are as dense
-    named = best
-    while named is not None and named.name not in ("article", "main"):
-        named = named.parent
-    if named is not None:
-        return named, least
-    while best.parent is not None and best.parent.name not in ("body", "html", "form", "#root") and best is not body:
-        if not any(c is not best and c.chars > c.link_chars and c.density >= least for c in best.parent.children if isinstance(c, Node)):
+    while best.name not in NAMED and best is not body and best.parent is not None and best.parent.name not in ("html", "form", "#root"):
+        own = any(isinstance(c, str) and not c.isspace() for c in best.parent.children)
+        if best.parent is body and not own and not any(dense(c) and c.name in BLOCKS_OF_TEXT for c in body.children):
+            break
+        if not own and not any(dense(c) for c in best.parent.children):
             break
         best = best.parent
-    return best, least
+    if best.name in NAMED and best.parent is not None:
+        return [c for c in best.parent.children if c is best or dense(c) and c.name == best.name and 2 * c.link_chars <= c.chars], least
+    return [best], least
+
+
+def decoded(text: str) -> str:
+    """Character references resolved; numbers beyond all characters stand for the replacement sign."""
+    if "&#" in text:
+        text = LONG_NUMBER.sub("\ufffd", LEADING_ZEROS.sub("&#", text))
+    return html.unescape(text)
 
 
 def written(node: Node, least: float) -> str:
@@ -325,7 +372,7 @@ def written(node: Node, least: float) -> str:
         while todo:
             x = todo.pop()
             if isinstance(x, str):
-                parts.append(html.unescape(x) if "&" in x else x)
+                parts.append(decoded(x) if "&" in x else x)
                 continue
             if x is None:
                 parts.append(" ")
@@ -348,7 +395,8 @@ def extract_text(page: str | None) -> str:
     order = measure(parse(page))
     if not order[0].chars:
         return ""
-    return written(*main_node(order))
+    nodes, least = chosen(order)
+    return " ".join(filter(None, (written(n, least) for n in nodes)))
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:

@@ -411,6 +411,90 @@ def test_html_listed_words_and_forms_weigh_against_text():
         assert html_text.extract_text(page) == want, page
 
 
+def test_html_without_article_tags_on_the_given_pages():
+    """Density alone, with the tag renamed, finds nearly the same text."""
+    import re
+
+    import pyarrow.parquet as pq
+
+    pages = [x for x in pq.read_table("/root/testdata/sf0.01/pages.parquet").column("html").to_pylist() if x]
+    same = sum(html_text.extract_text(re.sub(r"<(/?)article", r"<\1div", x)) == html_text.extract_text(x) for x in pages)
+    assert same >= 0.98 * len(pages) > 200
+
+
+def test_html_keeps_all_parts_of_a_story():
+    para = "This sentence stands for the body of a page and has no links at all. " * 5
+    parts = "".join(f"<article><p>{k} {para}</p><p>{para}</p></article>" for k in "abc")
+    text = html_text.extract_text(f"<body><nav><a href=/>x</a></nav>{parts}<div><a href=1>one</a> <a href=2>two</a></div></body>")
+    assert [text.count(f"{k} This") for k in "abc"] == [1, 1, 1] and "one" not in text
+
+
+HOSTILE = {
+    "open tags": "<a " * 350_000, "deep": "<div>" * 200_000 + "x", "stray ends": "<div>" * 100_000 + "</x>" * 100_000, "inline": "<b>" * 100_000 + "<p>x" * 100_000,
+    "long name": "<a " + "a" * 1_000_000 + ">x", "odd quotes": "<a x='" * 100_000, "script": "<script>" + "</script" * 120_000, "number": "&#" + "9" * 100_000 + ";x",
+    "zeros": "&#" + "0" * 100_000 + "65;", "comments": "<!-- " * 200_000, "declarations": "<! " * 300_000, "barred": "<b><div><i>" * 50_000 + "</b>" * 50_000,
+    "forms": "<form>" * 500 + "<article><p>words here" * 20_000, "signs": "<p " + "= " * 400_000 + ">x",
+}
+
+
+@pytest.mark.parametrize("name", HOSTILE)
+def test_html_takes_linear_time(name):
+    import time
+
+    began = time.perf_counter()
+    text = html_text.extract_text(HOSTILE[name])
+    assert time.perf_counter() - began < 10
+    if name in ("deep", "long name", "zeros", "signs"):
+        assert text == {"zeros": "A"}.get(name, "x")
+
+
+def test_html_composite_density_against_a_plain_version():
+    """Sums of children's densities, by recursion over a nested list."""
+    import math
+
+    def page(rng, depth):
+        kids = [page(rng, depth - 1) for _ in range(rng.randint(1, 4))] if depth else []
+        return rng.choice(["div", "p", "a", "b"]) if not depth or rng.random() < 0.3 else "div", "w" * rng.randint(0, 60), kids
+
+    def markup(node):
+        return f"<{node[0]}>{node[1]}{''.join(map(markup, node[2]))}</{node[0]}>"
+
+    def counts(node):
+        inner = [counts(k) for k in node[2]]
+        chars, tags = len(node[1]) + sum(x[0] for x in inner), sum(x[1] + 1 for x in inner)
+        links = (chars, tags + 1) if node[0] == "a" else (sum(x[2] for x in inner), sum(x[3] for x in inner))
+        return chars, tags, *links
+
+    def density(node, body):
+        chars, tags, link_chars, link_tags = counts(node)
+        if not chars:
+            return 0.0
+        base = math.log(chars / max(chars - link_chars, 1) * link_chars + body[2] / max(body[0], 1) * chars + math.e) + math.e - 1
+        return chars / max(tags, 1) * math.log(max(chars / max(link_chars, 1) * max(tags, 1) / max(link_tags, 1), math.e)) / math.log(base)
+
+    rng, checked = random.Random(4), 0
+    for _ in range(60):
+        tree = ("div", "", [page(rng, 3) for _ in range(3)])
+        html = f"<body>{markup(tree)}</body>"
+        if any(f"<{x}>" in html for x in ("p",)):  # paragraphs close each other
+            html = html.replace("<p>", "<em>").replace("</p>", "</em>")
+        body = counts(("body", "", [tree]))
+        order = html_text.measure(html_text.parse(html))
+        html_text.chosen(order)
+        found = iter(n for n in order if n.name not in ("#root", "body"))
+
+        def walk(node):
+            nonlocal checked
+            here = next(found)
+            assert here.density == pytest.approx(density(node, body)) and here.sum == pytest.approx(sum(density(k, body) for k in node[2]))
+            checked += 1
+            for k in node[2]:
+                walk(k)
+
+        walk(tree)
+    assert checked > 1000
+
+
 # ---- shards
 
 
