@@ -1,13 +1,16 @@
 """Personal data by candidate generation and gradient-boosted selection, in DataFrame expressions only.
 
 Strict patterns give the base spans, which always stay. High-recall generators propose further, overlapping spans:
-addresses with spelled-out signs, national telephone numbers, card numbers with unusual separators, network
-addresses of either kind, and whatever a strict pattern met but its check rejected. Format and context features of
+addresses with spelled-out signs, national telephone numbers in pairs or with long endings, card numbers with unusual
+separators, network addresses of either kind, shortened ones too, and whatever a strict pattern met but its check rejected. Format and context features of
 each proposal go through boosted trees, compiled to one expression from the fitted model file, and a calibrated
 threshold for each kind selects. Of overlapping selected spans the likelier stays; what overlaps a base span goes.
 
 Positions are code points, ends exclusive. A pattern's matches are placed by the lengths of the pieces between
-them, so that no position is searched twice.
+them, and their surroundings come from these pieces, so that no position is searched twice. Running sums and maxima
+over a text's spans are taken in blocks, which costs n to the power 1.5 at most for n spans. Selected proposals that
+overlap form chains, within which each is compared with those it overlaps; chains of more than ``RUN`` are compared in
+runs of that many, and what still overlaps an earlier one goes.
 
 Defined results: a null or empty text has no spans; a span that occurs again is found again; rows are independent,
 so ties and repeated rows need no rule; an empty table gives an empty result; ``find`` returns its own columns and
@@ -17,6 +20,7 @@ the text, ``redact`` all columns of the input with the text replaced.
 from __future__ import annotations
 
 import json
+from collections.abc import Callable
 from functools import lru_cache, reduce
 from pathlib import Path
 
@@ -37,38 +41,67 @@ STRICT = {
 #: High-recall generators.
 LOOSE = {
     "email": r"[A-Za-z0-9._%+-]{1,64} ?(?:@|[(\[{] ?(?:at|AT) ?[)\]}]) ?[A-Za-z0-9-]{1,63}(?: ?(?:\.|[(\[{] ?(?:dot|DOT) ?[)\]}]) ?[A-Za-z0-9-]{1,63}){1,8}",
-    "ip": r"(?:[0-9]{1,3}(?:\[\.\]|\(\.\))){3}[0-9]{1,3}|(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}",
+    "ip": r"(?:[0-9]{1,3}(?:\[\.\]|\(\.\))){3}[0-9]{1,3}|(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}|(?:[0-9A-Fa-f]{1,4}:){1,6}:(?:[0-9A-Fa-f]{1,4}(?::[0-9A-Fa-f]{1,4}){0,5})?",
     "card": r"[0-9]{4}(?:[./_][0-9]{4}){2}[./_][0-9]{1,7}",
-    "phone": r"(?:\(?0?[0-9]{2,4}\)?[ ./-]?)[0-9]{3,4}[ ./-][0-9]{3,4}|00[1-9][ ().0-9-]{7,16}[0-9]",
+    "phone": r"(?:\(?0?[0-9]{2,4}\)?[ ./-]?)[0-9]{3,4}[ ./-][0-9]{3,4}|00[1-9][ ().0-9-]{7,16}[0-9]|0[0-9](?:[ .-][0-9]{2}){4}|0[0-9]{2,4}[ /-][0-9]{6,9}",
 }
 #: What a text must hold before a generator is tried.
-GATE = {"email": r"@|[(\[{] ?(?:at|AT) ?[)\]}]", "ip": r"[0-9A-Fa-f][.:\[(]", "card": r"[0-9]{4}[./_][0-9]", "phone": r"[0-9]{3}[ ./-][0-9]{3}|00[1-9]"}
+GATE = {"email": r"@|[(\[{] ?(?:at|AT) ?[)\]}]", "ip": r"[0-9A-Fa-f][.:\[(]", "card": r"[0-9]{4}[./_][0-9]", "phone": r"[0-9]{3}[ ./-][0-9]{3}|00[1-9]|0[0-9][ ./-][0-9]{2}"}
 #: Words before a span that speak for its kind.
 CUES = {"email": r"mail|write|contact|reach", "ip": r"\bip\b|host|server|address|login", "card": r"card|visa|pay|credit|debit", "phone": r"tel|phone|call|mobile|fax|number"}
 CUE_CHARS = 24
 
-SPAN = "array<struct<start:int,end:int,txt:string>>"
+#: Proposals that are compared with each other at most, and characters of a block in which a text is rewritten.
+RUN, BLOCK = 256, 4096
 FEATURES = ("kind", "loose", "digits", "chars", "valid", "left_joined", "right_joined", "cue", "signs", "distinct")
-
-
-def located(text: Column, pattern: str) -> Column:
-    """Matches of a pattern with their places."""
-    pieces = F.zip_with(
-        F.split(text, pattern, -1),
-        F.regexp_extract_all(text, F.lit(pattern), F.lit(0)),
-        lambda gap, hit: F.struct(F.length(gap).alias("gap"), hit.alias("txt")),
-    )
-    start = F.struct(F.lit(0).alias("at"), F.array().cast(SPAN).alias("out"))
-
-    def step(acc: Column, p: Column) -> Column:
-        begin = acc["at"] + p["gap"]
-        end = begin + F.length(p["txt"])
-        more = F.array(F.struct(begin.alias("start"), end.alias("end"), p["txt"].alias("txt")))
-        return F.when(p["txt"].isNull(), acc).otherwise(
-            F.struct(end.alias("at"), F.concat(acc["out"], more).cast(SPAN).alias("out"))
+PIECES = "array<struct<gap:string,txt:string>>"
+SPAN = "array<struct<start:int,end:int,txt:string,before:string,after:string>>"
+PLACED = "array<struct<start:int,end:int>>"
+
+
+def prefixes(items: Column, value: Callable[[Column], Column], zero: Column, join: Callable[[Column, Column], Column], kind: str) -> Column:
+    """For each item what ``join`` makes of all values before it; ``join`` is associative. In blocks, as arrays are copied."""
+    size = F.size(items)
+    block = F.ceil(F.sqrt(size)).cast("int")
+    parts = F.transform(F.sequence(F.lit(0), F.floor((size - 1) / block).cast("int")), lambda c: F.slice(items, c * block + 1, block))
+
+    def running(values: Column, begin: Column, of: Callable[[Column], Column]) -> Column:
+        start = F.struct(begin.alias("at"), F.array().cast(f"array<{kind}>").alias("out"))
+        step = lambda acc, x: F.struct(join(acc["at"], of(x)).alias("at"), F.concat(acc["out"], F.array(acc["at"])).alias("out"))
+        return F.aggregate(values, start, step, lambda acc: acc["out"])
+
+    totals = F.transform(parts, lambda part: F.aggregate(part, zero, lambda acc, x: join(acc, value(x))))
+    bases = running(totals, zero, lambda t: t)
+    out = F.flatten(F.zip_with(parts, bases, lambda part, base: running(part, base, value)))
+    return F.when(size > 0, out).otherwise(F.array().cast(f"array<{kind}>"))
+
+
+def pieces_of(text: Column, pattern: str) -> Column:
+    """The text before each match and the match; last what follows them all, without one."""
+    gaps = F.split(text, pattern, -1)
+    return F.zip_with(gaps, F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda gap, hit: F.struct(gap.alias("gap"), hit.alias("txt")))
+
+
+def located(pieces: Column) -> Column:
+    """Matches with their places, the characters before and the one behind them."""
+    text = lambda p: F.concat(p["gap"], F.coalesce(p["txt"], F.lit("")))
+    begin = prefixes(pieces, lambda p: F.length(text(p)), F.lit(0), lambda a, b: a + b, "int")
+    tail = lambda x: F.right(x, F.lit(CUE_CHARS))
+    ahead = prefixes(pieces, lambda p: tail(text(p)), F.lit(""), lambda a, b: tail(F.concat(a, b)), "string")
+    around = F.arrays_zip(pieces.alias("piece"), begin.alias("begin"), ahead.alias("ahead"), F.slice(pieces, F.lit(2), F.size(pieces)).alias("next"))
+
+    def span(x: Column) -> Column:
+        start = x["begin"] + F.length(x["piece"]["gap"])
+        return F.struct(
+            start.alias("start"),
+            (start + F.length(x["piece"]["txt"])).alias("end"),
+            x["piece"]["txt"].alias("txt"),
+            tail(F.concat(x["ahead"], x["piece"]["gap"])).alias("before"),
+            F.left(text(x["next"]), F.lit(1)).alias("after"),
         )
 
-    return F.aggregate(pieces, start, step, lambda acc: acc["out"])
+    none = F.array().cast(SPAN)
+    return F.when(F.size(pieces) > 1, F.transform(F.slice(around, F.lit(1), F.size(pieces) - 1), span)).otherwise(none)
 
 
 def digits_of(txt: Column) -> Column:
@@ -104,10 +137,9 @@ def valid(kind: str, txt: Column) -> Column:
     return F.length(digits_of(txt)).between(9, 15)
 
 
-def features(kind: str, loose: bool, text: Column, c: Column) -> Column:
+def features(kind: str, loose: bool, c: Column) -> Column:
     """Struct of the features of a proposal, all of them doubles."""
     number = lambda x: x.cast("double")
-    before = F.lower(F.substring(text, F.greatest(c["start"] - CUE_CHARS + 1, F.lit(1)), F.least(c["start"], F.lit(CUE_CHARS))))
     joined = r"^[A-Za-z0-9_]$"
     digits = digits_of(c["txt"])
     values = {
@@ -116,9 +148,9 @@ def features(kind: str, loose: bool, text: Column, c: Column) -> Column:
         "digits": number(F.length(digits)),
         "chars": number(F.length(c["txt"])),
         "valid": number(valid(kind, c["txt"])),
-        "left_joined": number(F.when(c["start"] > 0, F.substring(text, c["start"], F.lit(1)).rlike(joined)).otherwise(F.lit(False))),
-        "right_joined": number(F.substring(text, c["end"] + 1, F.lit(1)).rlike(joined)),
-        "cue": number(before.rlike(CUES[kind])),
+        "left_joined": number(F.right(c["before"], F.lit(1)).rlike(joined)),
+        "right_joined": number(c["after"].rlike(joined)),
+        "cue": number(F.lower(c["before"]).rlike(CUES[kind])),
         "signs": number(F.length(F.regexp_replace(c["txt"], r"[A-Za-z0-9 ]", ""))),
         "distinct": number(F.length(F.concat_ws("", F.array_distinct(F.split(digits, ""))))),
     }
@@ -129,13 +161,13 @@ def passes(kind: str):
     return lambda c: valid(kind, c["txt"])
 
 
-def proposal(kind: str, loose: bool, text: Column):
+def proposal(kind: str, loose: bool):
     return lambda c: F.struct(
         F.lit(kind).alias("kind"),
         c["start"].alias("start"),
         c["end"].alias("end"),
         c["txt"].alias("txt"),
-        features(kind, loose, text, c).alias("f"),
+        features(kind, loose, c).alias("f"),
     )
 
 
@@ -144,17 +176,25 @@ def proposals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     text = F.col("text")
     rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     gates = {"email": text.contains("@"), "ip": text.rlike(r"[0-9]\.[0-9]"), "card": text.rlike(r"[0-9][\x20-]?[0-9]"), "phone": text.contains("+")}
-    none = F.array().cast(SPAN)
+    none = F.array().cast(PIECES)
     rows = rows.select(
         "id",
         "text",
-        *[F.when(gates[k], located(text, STRICT[k])).otherwise(none).alias(f"met_{k}") for k in KINDS],
-        *[F.when(text.rlike(GATE[k]), located(text, LOOSE[k])).otherwise(none).alias(f"loose_{k}") for k in KINDS],
+        *[F.when(gates[k], pieces_of(text, STRICT[k])).otherwise(none).alias(f"strict_{k}") for k in KINDS],
+        *[F.when(text.rlike(GATE[k]), pieces_of(text, LOOSE[k])).otherwise(none).alias(f"freely_{k}") for k in KINDS],
     )
+    rows = rows.select("id", "text", *[located(F.col(f"strict_{k}")).alias(f"met_{k}") for k in KINDS], *[located(F.col(f"freely_{k}")).alias(f"loose_{k}") for k in KINDS])
     rows = rows.select("*", *[F.filter(f"met_{k}", passes(k)).alias(k) for k in KINDS])
-    candidates = [F.transform(F.array_except(f"met_{k}", k), proposal(k, False, text)) for k in KINDS]
-    candidates += [F.transform(f"loose_{k}", proposal(k, True, text)) for k in KINDS]
-    return rows.select("id", "text", *KINDS, F.concat(*candidates).alias("proposed"))
+    failed = lambda k: F.filter(f"met_{k}", lambda c: ~passes(k)(c))
+    candidates = [F.transform(failed(k), proposal(k, False)) for k in KINDS]
+    candidates += [F.transform(f"loose_{k}", proposal(k, True)) for k in KINDS]
+    plain = [F.transform(k, lambda c: F.struct(c["start"].alias("start"), c["end"].alias("end"), c["txt"].alias("txt"))).alias(k) for k in KINDS]
+    return rows.select("id", "text", *plain, F.concat(*candidates).alias("proposed"))
+
+
+def reach(items: Column) -> Column:
+    """For each item of an array by ascending start, the largest end before it."""
+    return prefixes(items, lambda c: c["end"], F.lit(0), lambda a, b: F.greatest(a, b), "int")
 
 
 @lru_cache
@@ -179,17 +219,36 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fitted
     """``id_col, text``, the base spans of each kind in a column of its name, and ``added``: (kind, start, end, p)."""
     fitted = fitted or model()
     rows = proposals(docs, id_col, text_col)
-    base = F.concat(*[F.transform(k, lambda c: F.struct(c["start"].alias("start"), c["end"].alias("end"))) for k in KINDS])
-    rows = rows.select("*", base.alias("base"))
-    free = F.filter("proposed", lambda c: ~F.exists("base", lambda b: (b["start"] < c["end"]) & (c["start"] < b["end"])))
-    rows = rows.select("*", free.alias("free"))
-    scored = F.transform("free", lambda c: F.struct(c["kind"].alias("kind"), c["start"].alias("start"), c["end"].alias("end"), probability(fitted, c["f"]).alias("p")))
-    rows = rows.select("*", scored.alias("scored"))
-    cut = lambda c: reduce(lambda w, k: w.when(c["kind"] == k, F.lit(float(fitted["thresholds"][k]))), KINDS[1:], F.when(c["kind"] == KINDS[0], F.lit(float(fitted["thresholds"][KINDS[0]]))))
-    rows = rows.select("*", F.filter("scored", lambda c: c["p"] >= cut(c)).alias("likely"))
+    # a proposal is free if no base span that begins before its end reaches beyond its start: one sweep over both,
+    # in which proposals stand at their ends
+    empty = rows.schema["proposed"].dataType.elementType
+    base = F.concat(*[F.transform(k, lambda c: F.struct(c["start"].alias("at"), F.lit(1).alias("order"), c["end"].alias("end"), F.lit(None).cast(empty).alias("c"))) for k in KINDS])
+    asked = F.transform("proposed", lambda c: F.struct(c["end"].alias("at"), F.lit(0).alias("order"), F.lit(0).alias("end"), c.alias("c")))
+    rows = rows.select("id", "text", *KINDS, F.array_sort(F.concat(base, asked)).alias("events"))
+    rows = rows.select("id", "text", *KINDS, "events", reach(F.col("events")).alias("covered"))
+    free = F.filter(F.arrays_zip("events", "covered"), lambda x: x["events"]["c"].isNotNull() & (x["covered"] <= x["events"]["c"]["start"]))
+    scored = F.transform(free, lambda x: scored_span(fitted, x["events"]["c"]))
+    limit = lambda c: reduce(lambda w, k: w.when(c["kind"] == k, F.lit(float(fitted["thresholds"][k]))), KINDS[1:], F.when(c["kind"] == KINDS[0], F.lit(float(fitted["thresholds"][KINDS[0]]))))
+    rows = rows.select("id", "text", *KINDS, scored.alias("scored"))
+    rows = rows.select("id", "text", *KINDS, F.array_sort(F.array_distinct(F.filter("scored", lambda c: c["p"] >= limit(c)))).alias("likely"))
+    # chains of overlapping proposals, in runs
+    rows = rows.select("*", reach(F.col("likely")).alias("covered"))
+    # columns made above are not named within a lambda: the optimizer would put their making there
+    first = F.filter(F.transform(F.arrays_zip("likely", "covered"), lambda x, i: F.when(x["covered"] <= x["likely"]["start"], i)), lambda i: i.isNotNull())
+    rows = rows.select("id", "text", *KINDS, "likely", first.alias("first"))
+    chains = F.transform("first", lambda i, k: F.slice("likely", i + 1, F.coalesce(F.get("first", k + 1), F.size("likely")) - i))
+    runs = F.flatten(F.transform(chains, lambda x: F.transform(F.sequence(F.lit(0), F.floor((F.size(x) - 1) / RUN).cast("int")), lambda j: F.slice(x, j * RUN + 1, RUN))))
     ahead = lambda o, c: (o["p"] > c["p"]) | ((o["p"] == c["p"]) & ((o["end"] - o["start"] > c["end"] - c["start"]) | ((o["end"] - o["start"] == c["end"] - c["start"]) & ((o["start"] < c["start"]) | ((o["start"] == c["start"]) & (o["kind"] < c["kind"]))))))
-    added = F.filter("likely", lambda c: ~F.exists("likely", lambda o: (o["start"] < c["end"]) & (c["start"] < o["end"]) & ahead(o, c)))
-    return rows.select(F.col("id").alias(id_col), "text", *KINDS, F.array_sort(F.array_distinct(added)).alias("added"))
+    best = lambda run: F.filter(run, lambda c: ~F.exists(run, lambda o: (o["start"] < c["end"]) & (c["start"] < o["end"]) & ahead(o, c)))
+    rows = rows.select("id", "text", *KINDS, F.when(F.size("likely") > 0, F.flatten(F.transform(runs, best))).otherwise(F.col("likely")).alias("best"))
+    rows = rows.select("*", reach(F.col("best")).alias("covered"))
+    added = F.filter(F.arrays_zip("best", "covered"), lambda x: x["covered"] <= x["best"]["start"])
+    added = F.transform(added, lambda x: F.struct(*[x["best"][f].alias(f) for f in ("kind", "start", "end", "p")]))
+    return rows.select(F.col("id").alias(id_col), "text", *KINDS, F.array_sort(added).alias("added"))
+
+
+def scored_span(fitted: dict, c: Column) -> Column:
+    return F.struct(c["start"].alias("start"), c["end"].alias("end"), c["kind"].alias("kind"), probability(fitted, c["f"]).alias("p"))
 
 
 def written(kind: str, spans: Column) -> Column:
@@ -211,15 +270,23 @@ def redact(docs: DataFrame, text_col: str = "text", fitted: dict | None = None)
     tag = lambda k: lambda c: F.struct(c["start"].alias("start"), c["end"].alias("end"), F.lit(k.upper()).alias("kind"))
     tagged = F.array_sort(F.concat(*[F.transform(all_spans(k), tag(k)) for k in KINDS]))
     found = found.select("rowid", "text", tagged.alias("spans"))
-    begin = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
-
-    def step(acc: Column, s: Column) -> Column:
-        gap = F.substring(F.col("text"), acc["at"] + 1, s["start"] - acc["at"])
-        fresh = F.struct(s["end"].alias("at"), F.concat(acc["out"], F.array(gap, F.concat(F.lit("["), s["kind"], F.lit("]")))).alias("out"))
-        inside = F.struct(F.greatest(acc["at"], s["end"]).alias("at"), acc["out"].alias("out"))
-        return F.when((s["start"] < acc["at"]), inside).otherwise(fresh)
-
-    rest = lambda acc: F.concat(F.array_join(acc["out"], ""), F.substring(F.col("text"), acc["at"] + 1, F.length("text")))
-    clean = F.when(F.size("spans") == 0, F.col("rowid")[text_col]).otherwise(F.aggregate("spans", begin, step, rest))
+    # the text in blocks, so that no piece is sought from the text's start
+    blocks = F.when(F.size("spans") > 0, F.regexp_extract_all("text", F.lit(f"(?s).{{1,{BLOCK}}}"), F.lit(0)))
+    found = found.select("rowid", "spans", blocks.alias("blocks"), reach(F.col("spans")).alias("covered"), F.length("text").alias("size"))
+
+    def between(begin: Column, end: Column) -> Column:
+        first, last = F.floor(begin / BLOCK).cast("int"), F.floor(end / BLOCK).cast("int")
+        block = lambda i: F.coalesce(F.get("blocks", i), F.lit(""))
+        same = F.substring(block(first), begin - first * BLOCK + 1, end - begin)
+        head, tail = F.substring(block(first), begin - first * BLOCK + 1, F.lit(BLOCK)), F.substring(block(last), F.lit(1), end - last * BLOCK)
+        inner = F.array_join(F.slice("blocks", first + 2, F.greatest(last - first - 1, F.lit(0))), "")
+        return F.when(first == last, same).otherwise(F.concat(head, inner, tail))
+
+    def fresh(x: Column) -> Column:
+        s = x["spans"]
+        return F.when(x["covered"] <= s["start"], F.concat(between(x["covered"], s["start"]), F.lit("["), s["kind"], F.lit("]"))).otherwise(F.lit(""))
+
+    rest = between(F.array_max(F.transform("spans", lambda s: s["end"])), F.col("size"))
+    clean = F.when(F.size("spans") == 0, F.col("rowid")[text_col]).otherwise(F.concat(F.array_join(F.transform(F.arrays_zip("spans", "covered"), fresh), ""), rest))
     done = found.select("rowid", clean.alias("clean"))
     return done.select(*[F.col("clean").alias(c) if c == text_col else F.col("rowid")[c].alias(c) for c in names])

@@ -27,7 +27,7 @@ def made_up(rng: random.Random) -> tuple[str, str | None]:
     w = lambda: "".join(rng.choice("etaoinshr") for _ in range(rng.randint(2, 8)))
     part = lambda: str(rng.randint(0, 255))
     at, dot = rng.choice([("(at)", "(dot)"), ("[at]", "[dot]"), ("(at)", "."), ("{at}", "{dot}")])
-    gap = rng.choice(["", " "])
+    gap, pair = rng.choice(["", " "]), rng.choice(" .-")
     hexes = ":".join(f"{rng.randint(0, 65535):x}" for _ in range(8))
     body = d(15)
     check = next(c for c in "0123456789" if luhn_ok(body + c))
@@ -40,11 +40,14 @@ def made_up(rng: random.Random) -> tuple[str, str | None]:
         (hexes, "host "), ("[.]".join(part() for _ in range(4)), "ip "), (cut(card), "card "),
         (f"({d(3)}) {rng.randint(200, 999)}-{d(4)}", "phone "), (f"0{rng.randint(100, 999)} {d(3)}-{d(4)}", "tel "),
         (f"00{rng.randint(1, 99)} {d(3)} {d(3)} {d(4)}", "call "),
+        (f"0{rng.randint(1, 9)}" + "".join(pair + d(2) for _ in range(4)), "tel "), (f"0{d(rng.randint(2, 3))}{rng.choice(' /-')}{d(rng.randint(6, 8))}", "phone "),
+        (":".join(f"{rng.randint(0, 65535):x}" for _ in range(rng.randint(1, 4))) + "::" + ":".join(f"{rng.randint(0, 65535):x}" for _ in range(rng.randint(1, 3))), "host "),
     ]
     bad = [
         cut(wrong), d(16) if rng.random() < 0.3 else wrong, ".".join(str(rng.randint(256, 999)) for _ in range(4)),
         f"+{d(rng.randint(3, 7))}", f"+{d(17)}", f"{d(3)} {d(3)} {d(3)}", f"{d(4)}-{d(4)}", f"{d(3)}/{d(4)}-{d(4)}{w()}",
         f"{rng.randint(1900, 2030)}-{d(4)} {d(3)}", f"{w()}{d(3)}-{d(3)}-{d(4)}{w()}", f"{d(5)}.{d(3)}.{d(4)}",
+        f"{w()}::{w()}", f"{d(2)}::{d(2)} {w()}"[: rng.randint(4, 9)], f"{d(2)} {d(2)} {d(2)} {d(2)} {d(2)}"[1:], f"{rng.randint(1, 9)}{d(3)} {d(7)}",
         f"{w()} at {w()} dot {w()}", f"{w()} @ {w()} . {w()}", f"{d(3)}.{d(3)} {d(3)}",
     ]
     if rng.random() < 0.5:

@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from conftest import SF
 from jaccard_brute import brute_components
-from pii_brute import strict_spans
+from pii_brute import added_spans, strict_spans
 from pyspark.sql import functions as F
 
 from ndv.llm import ann, bpe, chat, decontaminate, html_text, jaccard_join, pii, pii_train, quality, queries, sharding, warc
@@ -70,6 +70,47 @@ def test_pii_adds_unusual_forms_and_leaves_plain_text(spark):
     assert added[2] == added[3] == added[4] == []
 
 
+def odd_texts(rng, n):
+    """Texts of strings that look like personal data, side by side."""
+    bits = ["(212) 555-0199", "01 23 45 67 89", "0171 2345678", "030-12345678", "2001:db8::1", "fe80::", "std::move", "4111.1111.1111.1111", "4111 1111 1111 1112", "1.2.3.4", "1.2[.]3.4", "300.1.2.3",
+            "joe (at) site (dot) org", "a@b.c", "+49 171 2345678", "+1", "0049 171 234 567", "call", "ip", "card ", "x", "_", ",", " ", "é", "😀", "12, ", "555-123-4567", "1999-2004"]
+    return ["".join(rng.choice(bits) + rng.choice(["", " ", " ", "."]) for _ in range(rng.randint(0, 40))) for _ in range(n)]
+
+
+def test_pii_added_spans_equal_a_plain_version(spark, given):
+    texts = odd_texts(random.Random(6), 300) + [r.text for r in given.collect()]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    some = 0
+    for r in pii.find(df).collect():
+        want = added_spans(texts[r.doc_id] or "", pii.model(), pii.LOOSE, pii.CUES)
+        assert sorted((a.kind, a.start, a.end) for a in r.added) == want
+        some += len(want)
+    assert some > 300
+
+
+def test_pii_redaction_replaces_what_was_found(spark):
+    texts = odd_texts(random.Random(8), 100) + ["é" * 4090 + " (212) 555-0199 " + "x" * 9000 + " a@b.c", "a@b.c", "a@b.c,a@b.c"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    found = {r.doc_id: sorted((c.start, c.end, k.upper()) for k in pii.KINDS for c in [*r[k], *(a for a in r.added if a.kind == k)]) for r in pii.find(df).collect()}
+    for r in pii.redact(df).collect():
+        text, at, out = texts[r.doc_id], 0, ""
+        for start, end, kind in found[r.doc_id]:
+            if start >= at:
+                out += text[at:start] + f"[{kind}]"
+            at = max(at, end)
+        assert r.text == out + text[at:]
+
+
+def test_pii_of_a_hundred_thousand_matches_in_one_text(spark):
+    import time
+
+    rows = [(1, "12, " * 100_000), (2, "a@b.c " * 20_000), (3, "1 " * 50_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    began = time.perf_counter()
+    got = {r.doc_id: (len(r.email), len(r.added)) for r in pii.find(df).collect()}
+    assert got == {1: (0, 0), 2: (20_000, 0), 3: (0, 0)} and time.perf_counter() - began < 60
+
+
 def test_pii_redacts_and_keeps_columns(docs, none):
     out = {r.doc_id: r for r in pii.redact(docs).collect()}
     assert pii.redact(docs).columns == docs.columns
