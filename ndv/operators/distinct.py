@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ndv.functions import bits, codes, estimators
 from ndv.functions.hashing import hash_of
-from ndv.operators import registers, sketch
+from ndv.operators import lists, registers, sketch
 from ndv.spec import SketchSpec, engine_for
 
 HASH = "_h"
 #: Names of the long forms and of results, which groups must not have.
-RESERVED = {HASH, "idx", "r", "code", "sum_pow", "occupied", "dense", "estimate", "format", "raw", "zeros", "n_codes", "bits", "payload"}
+RESERVED = {HASH, "_i", "idx", "r", "code", "sum_pow", "occupied", "dense", "estimate", "format", "raw", "zeros", "n_codes", "bits", "payload"}
 
 
 def hashed(df: DataFrame, by: list[str], cols: list[str], spec: SketchSpec) -> DataFrame:
@@ -28,12 +30,13 @@ def count_distinct(
 ) -> DataFrame:
     """``by..., estimate`` for each group; without groups one row, 0 for no elements.
 
-    ``detail`` adds ``format, raw, zeros, n_codes, bits``. ``engine``: sql (expressions only), arrow (packed partial
+    ``detail`` adds ``format, raw, zeros, n_codes, bits``. ``engine``: sql (expressions only), task (methods with lists:
+    every task reduces its lists, so that a hot group sends its registers once for each task), arrow (packed partial
     sketches, for few groups with many rows) or auto, which counts rows and groups first. By default a global count
-    with flagged codes is packed, as its list would be sorted in one task; all others are expressions.
+    with flagged codes is packed, other lists are reduced by task, and registers alone are expressions.
     """
     spec = spec or SketchSpec.of(method, **options)
-    engine = engine or ("arrow" if not by and spec.sparse == "code" and spec.hash_bits == 64 else "sql")
+    engine = engine or ("sql" if spec.sparse == "none" else "task" if by or spec.sparse != "code" else "arrow")
     rows = hashed(df, by, cols, spec)
     if engine == "auto":
         seen = df.agg(F.count(F.lit(1)), F.approx_count_distinct(F.struct(*by), 0.05) if by else F.lit(1)).head()
@@ -43,7 +46,8 @@ def count_distinct(
     elif spec.sparse == "none":
         out = from_registers(registers.build(rows, by, HASH, spec.p, spec.hash_bits), by, spec)
     else:
-        out = from_codes(rows.select(*by, list_item(F.col(HASH), spec).alias("code")), by, spec)
+        items = rows.select(*by, list_item(F.col(HASH), spec).alias("code"))
+        out = from_codes(items, by, spec, engine)
     return out if detail else out.select(*by, "estimate")
 
 
@@ -86,47 +90,81 @@ def item_register(item: Column, spec: SketchSpec) -> tuple[Column, Column]:
     return codes.fold(*codes.pair_parts(item), spec.list_p, spec.p)
 
 
-def merge_items(rows: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
+def keyed(items: DataFrame, spec: SketchSpec) -> DataFrame:
+    """``_i`` beside the items: their index. Rows with a negative one, -1 - idx, hold the rank of a register instead."""
+    return items.withColumn("_i", item_index(F.col("code"), spec).cast("long"))
+
+
+def merged_items(rows: DataFrame, by: list[str]) -> DataFrame:
     """One item for each index, that of the highest rank: the largest, since all items of an index have one form."""
-    return rows.select(*by, item_index(F.col("code"), spec).alias("_i"), "code").groupBy(*by, "_i").agg(F.max("code").alias("code")).drop("_i")
+    return rows.groupBy(*by, "_i").agg(F.max("code").alias("code"))
+
+
+def merge_items(rows: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
+    """``by..., code`` of merged items."""
+    return merged_items(keyed(rows.select(*by, "code"), spec), by).drop("_i")
+
+
+def item_bits(spec: SketchSpec) -> int:
+    """Bits that an item takes at least."""
+    return 32 if spec.sparse == "fixed" else spec.p + 6 if spec.sparse == "same_p" else 8
 
 
 def list_bits(by: list[str], spec: SketchSpec) -> Column:
-    """Bits of a group's list, as a window over its items: sizes are taken at rank zero, so they only grow."""
-    code = F.col("code")
-    whole = Window.partitionBy(*by) if by else Window.partitionBy(F.lit(0))
+    """Bits of each item of a list: sizes are taken at rank zero, so they only grow."""
     if spec.sparse in ("same_p", "fixed"):
-        width = 32 if spec.sparse == "fixed" else spec.p + 6
-        return F.count(F.lit(1)).over(whole) * F.lit(width)
+        return F.lit(item_bits(spec)).cast("bigint")
+    code = F.col("code")
     size = codes.sized(code) if spec.sparse == "code" else F.shiftleft(F.shiftrightunsigned(code, 6), 6)
     if spec.sparse != "varint":
-        size = size - F.coalesce(F.lag(size).over(whole.orderBy(size)), F.lit(0).cast("bigint"))
-    return size
+        size = size - F.coalesce(F.lag(size).over(Window.partitionBy(*by).orderBy(size)), F.lit(0).cast("bigint"))
+    return codes.varint_bytes(size) * 8
 
 
-def from_codes(items: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
-    """Estimates of all groups from sparse items; groups whose list is too large go on as registers, in the same plan."""
-    merged = merge_items(items, by, spec)
-    if spec.sparse in ("same_p", "fixed"):
-        sized = merged.withColumn("_bits", list_bits(by, spec))
-    else:
-        whole = Window.partitionBy(*by) if by else Window.partitionBy(F.lit(0))
-        sized = merged.withColumn("_d", list_bits(by, spec))
-        sized = sized.withColumn("_bits", F.sum(codes.varint_bytes(F.col("_d"))).over(whole) * 8).drop("_d")
-    dense = F.col("_bits") > F.lit(spec.budget_bits)
+def same(a: DataFrame, b: DataFrame, by: list[str]) -> Column:
+    """Null-safe equality of the groups of two frames."""
+    return reduce(lambda x, y: x & y, [a[c].eqNullSafe(b[f"_of_{c}"]) for c in by])
+
+
+def from_codes(items: DataFrame, by: list[str], spec: SketchSpec, engine: str = "task") -> DataFrame:
+    """Estimates of all groups from sparse items in a column ``code``."""
+    return from_merged(merged_items(lists.reduce(items, by, spec) if engine == "task" else keyed(items, spec), by), by, spec)
+
+
+def from_merged(merged: DataFrame, by: list[str], spec: SketchSpec) -> DataFrame:
+    """Estimates of all groups from ``by..., _i, code``: merged items, and registers of lists that became too large.
+
+    Density comes first, from counts: a group with registers, or with so many items that they cannot fit, goes on as
+    registers, dealt by index. Only what remains is sorted by group: at most ``budget_bits / 8`` items each.
+    """
+    keys = by or ["_all"]
+    if not by:
+        merged = merged.withColumn("_all", F.lit(0))
+    # counting codes keeps the column, so that all branches share one exchange
+    told = merged.groupBy(*keys).agg(F.max(F.col("_i") < 0).alias("_had"), F.count(F.when(F.col("_i") >= 0, F.col("code"))).alias("_n"))
+    sure = told.select(*[F.col(c).alias(f"_of_{c}") for c in keys], (F.col("_had") | (F.col("_n") * item_bits(spec) > spec.budget_bits)).alias("_sure"))
+    # inner joins, as semi and anti joins would move below the merging and take the shared exchange apart
+    flagged = merged.join(sure, same(merged, sure, keys))
+    large, small = flagged.where("_sure").select(*keys, "_i", "code"), flagged.where("NOT _sure").select(*keys, "_i", "code")
+    sized = small.select(*keys, "code", list_bits(keys, spec).alias("_size"))
+    sizes = sized.groupBy(*keys).agg(F.sum("_size").alias("_bits"), F.count(F.lit(1)).alias("n_codes"))
+    over = sizes.where(F.col("_bits") > spec.budget_bits).select(*[F.col(c).alias(f"_of_{c}") for c in keys])
     index, rank = item_register(F.col("code"), spec)
-    # a sparse group needs its number of items only; a dense one its registers
-    rows = sized.select(*by, dense.alias("_dense"), F.col("_bits"), F.when(dense, index).otherwise(F.lit(-1).cast("bigint")).alias("idx"), F.when(dense, rank).alias("r"))
-    if spec.sparse == "same_p":
-        rows = sized.select(*by, dense.alias("_dense"), F.col("_bits"), index.alias("idx"), rank.alias("r"))
-    regs = rows.groupBy(*by, "_dense", "_bits", "idx").agg(F.max("r").alias("r"), F.count(F.lit(1)).alias("_n"))
-    s = regs.groupBy(*by).agg(
-        F.coalesce(F.max("_dense"), F.lit(False)).alias("dense"),
-        F.coalesce(F.max("_bits"), F.lit(0)).alias("_bits"),
-        F.coalesce(F.sum(F.pow(F.lit(2.0), -F.col("r"))), F.lit(0.0)).alias("sum_pow"),
-        F.count(F.col("r")).alias("occupied"),
-        F.coalesce(F.sum("_n"), F.lit(0)).alias("n_codes"),
-    )
+    register = [F.when(F.col("_i") < 0, -1 - F.col("_i")).otherwise(index).alias("idx"), F.when(F.col("_i") < 0, F.col("code")).otherwise(rank).cast("int").alias("r")]
+    dense = large.select(*keys, *register)
+    if spec.sparse == "same_p":  # items are registers, whatever the format
+        dense = merged.select(*keys, *register)
+        formats = told.join(sizes.select(*[F.col(c).alias(f"_of_{c}") for c in keys], "_bits"), reduce(lambda x, y: x & y, [F.col(c).eqNullSafe(F.col(f"_of_{c}")) for c in keys]), "left")
+        formats = formats.select(*[F.col(c).alias(f"_for_{c}") for c in keys], F.coalesce(F.col("_bits") > spec.budget_bits, F.lit(True)).alias("dense"), F.coalesce("_bits", F.lit(0)).alias("_bits"), F.col("_n").alias("n_codes"))
+        s = registers.summarize(registers.merge(dense, keys), keys)
+        s = s.join(formats, reduce(lambda x, y: x & y, [F.col(c).eqNullSafe(F.col(f"_for_{c}")) for c in keys])).drop(*[f"_for_{c}" for c in keys])
+    else:
+        dense = dense.unionByName(small.join(over, same(small, over, keys)).select(*keys, *register))
+        s = registers.summarize(registers.merge(dense, keys), keys).withColumns({"dense": F.lit(True), "_bits": F.lit(0).cast("long"), "n_codes": F.lit(0).cast("long")})
+        thin = sizes.where(F.col("_bits") <= spec.budget_bits).withColumns({"dense": F.lit(False), "sum_pow": F.lit(0.0), "occupied": F.lit(0).cast("long")})
+        s = s.unionByName(thin)
+    if not by:  # a global count of nothing is zero
+        s = s.agg(*[F.coalesce(F.first(c), F.lit(d)).alias(c) for c, d in (("dense", False), ("n_codes", 0), ("_bits", 0), ("sum_pow", 0.0), ("occupied", 0))])
     return finish(s, by, spec)
 
 

@@ -20,8 +20,8 @@ from ndv.functions import varint
 from ndv.spec import SketchSpec
 
 FLUSH_FRACTION = 0.25
-#: Groups that a task holds before it hands on what it has.
-MAX_GROUPS = 50_000
+#: Groups, and bytes of their lists and registers, that a task holds before it hands on what it has.
+MAX_GROUPS, MAX_BYTES = 50_000, 128 << 20
 #: Branches of the first level of the merge tree.
 FAN = 32
 PAYLOAD = [
@@ -135,6 +135,10 @@ class PartialSketch:
             self.registers, self.codes, self.buffer, self.held = np.zeros(self.spec.m, np.uint8), np.zeros(0, U), [], 0
             self.add_codes(codes)
 
+    def size(self) -> int:
+        """Bytes held, about."""
+        return 300 + (len(self.registers) if self.registers is not None else 8 * (len(self.codes) + self.held))
+
     def row(self) -> tuple:
         """``format, p, p_sparse, hash, n_codes, payload``; a dense payload has six bits for each register."""
         self.flush() if self.registers is None else None
@@ -174,7 +178,7 @@ def check(spec: SketchSpec) -> None:
         raise ValueError("packed sketches hold flagged codes or registers of 64-bit hashes; use engine='sql' for other lists")
 
 
-def partial(rows: DataFrame, by: list[str], hash_col: str, spec: SketchSpec, flush_fraction: float = FLUSH_FRACTION, max_groups: int = MAX_GROUPS) -> DataFrame:
+def partial(rows: DataFrame, by: list[str], hash_col: str, spec: SketchSpec, flush_fraction: float = FLUSH_FRACTION, max_groups: int = MAX_GROUPS, max_bytes: int = MAX_BYTES) -> DataFrame:
     """A sketch for each group and task, in bounded memory: ``by..., format, p, p_sparse, hash, n_codes, payload``."""
     check(spec)
     schema = sketch_schema(rows, by)
@@ -209,7 +213,7 @@ def partial(rows: DataFrame, by: list[str], hash_col: str, spec: SketchSpec, flu
                 if key not in held:
                     held[key] = PartialSketch(spec, flush_fraction)
                 held[key].add_hashes(h[at])
-            if len(held) > max_groups:
+            if len(held) > max_groups or sum(s.size() for s in held.values()) > max_bytes:
                 yield from out()
         yield from out()
 

@@ -22,9 +22,16 @@ def test_expressions_only_and_two_exchanges(spark):
     assert "l_comment" not in plan and "ReadSchema: struct<l_partkey:bigint,l_returnflag:string,l_shipdate:timestamp_ntz>" in plan
 
 
-def test_full_counts_sparse_groups_without_a_join(spark):
-    plan = plan_of(distinct.count_distinct(table(spark, SF, "lineitem"), ["l_orderkey"], ["l_partkey"]))
-    assert "Join" not in plan and "Python" not in plan
+@pytest.mark.parametrize("by", [["l_orderkey"], ["l_returnflag"]])
+def test_full_reduces_lists_by_task_and_scans_once(spark, by):
+    """Lists are reduced before the first exchange, which all branches share; windows see groups that count as small."""
+    out = distinct.count_distinct(table(spark, SF, "lineitem"), by, ["l_partkey"], p=6)
+    logical = out._jdf.queryExecution().optimizedPlan().toString()
+    for part in logical.split("MapInArrow")[:-1]:  # every branch merges what tasks have reduced, and nothing else
+        assert part.rstrip(" :+-|\n").splitlines()[-1].lstrip(" :+-").startswith("Aggregate")
+    out.collect()
+    final = plan_of(out).split("== Initial Plan ==")[0]
+    assert final.count("MapInArrow") <= 1
 
 
 def test_store_rolls_up_without_rows(spark, tmp_path):
