@@ -22,8 +22,7 @@ from pyspark.sql import functions as F
 from ndv.functions import constants as C
 
 SEED_POINTS, SEED_THRESHOLD, SEED_EVALUATION = 101, 202, 303
-POINTS = 200
-SMOOTH = 11
+POINTS, REPETITIONS = 200, 5000
 
 
 def checkpoints(p: int, points: int = POINTS, top: float = 5.0) -> list[int]:
@@ -37,20 +36,23 @@ def grow(rng: np.random.Generator, p: int, stops: list[int], bits: int = 64) ->
     registers = np.zeros(m, np.int8)
     half = np.exp2(-np.arange(66.0))
     top = C.alpha(m) * m * m
-    n = 0
+    n, total, zeros = 0, float(m), m
     for stop in stops:
         if stop > n:
             index = rng.integers(0, m, stop - n)
             word = rng.integers(0, 1 << 62, stop - n, dtype=np.int64)
             length = np.where(word > 0, np.frexp(word.astype(float))[1], 0)
             rank = np.minimum(63 - length, bits - p + 1).astype(np.int8)
+            before = registers.copy()
             np.maximum.at(registers, index, rank)
+            changed = np.flatnonzero(registers != before)
+            total += float((half[registers[changed]] - half[before[changed]]).sum())
+            zeros -= int((before[changed] == 0).sum())
             n = stop
-        counts = np.bincount(registers, minlength=66)
-        yield n, top / float(counts @ half), int(counts[0]), registers
+        yield n, top / total, zeros, registers
 
 
-def simulate(spark: SparkSession, p: int, reps: int, seed: int, stops: list[int] | None = None, slices: int = 16) -> DataFrame:
+def simulate(spark: SparkSession, p: int, reps: int, seed: int, stops: list[int] | None = None, slices: int = 64) -> DataFrame:
     """``rep, n, raw, zeros`` of all repetitions."""
     at = stops or checkpoints(p)
 
@@ -86,16 +88,19 @@ def nearest_bias(points: np.ndarray, estimate: np.ndarray, k: int = 6, weights:
     return (w * points[near, 2]).sum(1) / w.sum(1)
 
 
-def crossing(n: np.ndarray, debiased: np.ndarray, linear: np.ndarray) -> float:
-    """Last cardinality at which linear counting's smoothed error is below the debiased estimate's."""
-    kernel = np.ones(SMOOTH) / SMOOTH
-    gap = np.convolve(linear - debiased, kernel, "valid")
-    at = n[SMOOTH // 2 : SMOOTH // 2 + len(gap)]
-    better = np.flatnonzero(gap < 0)
-    if not len(better):
-        return float(at[0])
-    i = int(better[-1])
-    return float(at[i] if i + 1 >= len(at) else (at[i] + at[i + 1]) / 2)
+def crossing(n: np.ndarray, debiased: np.ndarray, linear: np.ndarray, m: int) -> float:
+    """Cardinality at which linear counting's error passes the debiased estimate's, from a fitted curve.
+
+    The difference of the errors is noise around a smooth curve; a polynomial over 0.15m to 1.5m stands for it, and
+    its last change from below to above is the crossing.
+    """
+    near = (n >= 0.15 * m) & (n <= 1.5 * m)
+    x, gap = n[near] / m, (linear - debiased)[near] / n[near]
+    fit = np.polynomial.Polynomial.fit(x, gap, min(5, len(x) - 1))
+    grid = np.linspace(x[0], x[-1], 5000)
+    sign = fit(grid) > 0
+    up = np.flatnonzero(sign[1:] & ~sign[:-1])
+    return float(round(m * (grid[up[-1]] + grid[up[-1] + 1]) / 2, 1)) if len(up) else float(n[near][0])
 
 
 def error_curves(spark: SparkSession, p: int, reps: int, seed: int, points: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -120,12 +125,7 @@ def calibrate(spark: SparkSession, p: int, reps: int) -> dict:
     rows = bias_points(spark, p, reps).collect()
     points = [[r["n"], round(r["raw"], 4), round(r["bias"], 4)] for r in rows]
     n, deb, lin = error_curves(spark, p, reps, SEED_THRESHOLD, np.array(points, float))
-    return {"p": p, "reps": reps, "seeds": [SEED_POINTS, SEED_THRESHOLD], "threshold": crossing(n, deb, lin), "points": points}
-
-
-def repetitions(p: int, most: int = 5000) -> int:
-    """Fewer repetitions where a set is large."""
-    return most if p <= 14 else max(400, most >> (2 * (p - 14)) if p > 15 else most // 2)
+    return {"p": p, "reps": reps, "seeds": [SEED_POINTS, SEED_THRESHOLD], "threshold": crossing(n, deb, lin, 1 << p), "points": points}
 
 
 def main(args: list[str]) -> None:
@@ -134,7 +134,7 @@ def main(args: list[str]) -> None:
     C.DATA.mkdir(exist_ok=True)
     low, high = map(int, args[0].split("-")) if args else (4, 18)
     for p in range(low, high + 1):
-        made = calibrate(spark, p, repetitions(p))
+        made = calibrate(spark, p, REPETITIONS)
         text = json.dumps(made)
         (C.DATA / f"bias_p{p:02d}.json").write_text(text.replace("], [", "],\n[") + "\n")
         print(p, made["reps"], made["threshold"], file=sys.stderr, flush=True)

@@ -2,11 +2,13 @@
 
 One row is one repetition; it grows a set of random hashes through all cardinalities and reports every method's
 estimate at each of them, so that a grouped aggregate gives all error measures. The seed is neither that of the bias
-points nor that of the thresholds. ``python -m ndv.plans.experiments 14 300`` prints the tables for a precision.
+points nor that of the thresholds. ``python -m ndv.plans.experiments 14 5000`` writes the table of a
+precision below ``ndv/data`` and prints what it shows.
 """
 
 from __future__ import annotations
 
+import json
 import sys
 from collections.abc import Iterator
 
@@ -72,7 +74,7 @@ def all_estimates(h: np.ndarray, stops: list[int], p: int, p_sparse: int = 25) -
                 yield name, n, chosen  # registers hold the same, however long the list was
 
 
-def runs(spark: SparkSession, p: int, reps: int, stops: list[int], seed: int = SEED_EVALUATION, slices: int = 16) -> DataFrame:
+def runs(spark: SparkSession, p: int, reps: int, stops: list[int], seed: int = SEED_EVALUATION, slices: int = 64) -> DataFrame:
     """``rep, method, n, estimate``"""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -161,14 +163,50 @@ def capacities(spark: SparkSession, p: int, reps: int, p_sparse: int = 25) -> Da
     return rows.groupBy("encoding", "budget_m").agg(F.round(F.avg("capacity"), 2).alias("capacity"), (F.col("budget_m") * m / F.avg("capacity")).alias("bits_per_item"))
 
 
+CAPACITY_SETS = 100
+COLUMNS = ("method", "n", "runs", "bias", "median_bias", "mean_error", "median_error", "q01", "q99", "e05", "e95", "standard_error", "within")
+
+
+def stored(p: int = 14) -> dict:
+    """The error table of a precision as it was run and written: ``p, reps, seed, columns, rows``."""
+    return json.loads((C.DATA / f"errors_p{p:02d}.json").read_text())
+
+
+def positions(table: DataFrame, p: int) -> DataFrame:
+    """``position, found``: where the curves of an error table cross or peak, in elements.
+
+    A crossing is the last cardinality of the grid, in the range in which it is sought, at which the method is better
+    by more than its share.
+    """
+    m = 1 << p
+    wide = table.groupBy("n").pivot("method", list(METHODS)).agg(F.first("mean_error"))
+    n = F.col("n")
+    last = lambda better, low, high: F.max(F.when(better & n.between(int(low * m), int(high * m)), n))
+    return wide.agg(
+        last(F.col("linear_only") < F.col("debiased_only"), 0, 2).alias("linear counting is better up to"),
+        last(F.col("debiased_only") < 0.95 * F.col("raw_only"), 0, 6).alias("debiasing is better than raw up to"),
+        last(F.col("debiased") < 0.98 * F.col("wide64"), 1, 6).alias("debiased is better than wide64 up to"),
+        F.max_by("n", F.when(n > m, F.col("classic32"))).alias("classic has its spike at"),
+        last(F.col("full") < 0.5 * F.col("debiased"), 0, 2).alias("the sparse list halves the error up to"),
+        last(F.col("full_twice") < 0.5 * F.col("debiased"), 0, 2).alias("with twice the budget up to"),
+    )
+
+
 def main(args: list[str]) -> None:
-    p, reps = (int(args[0]), int(args[1])) if args else (14, 300)
+    p, reps = (int(args[0]), int(args[1])) if args else (14, 5000)
     spark = SparkSession.builder.master(args[2] if len(args) > 2 else "local[*]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "8").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    table = error_table(spark, p, reps).cache()
-    table.orderBy("n", "method").select("n", "method", *[F.round(c, 6).alias(c) for c in ("bias", "median_bias", "mean_error", "median_error", "e05", "e95", "standard_error")]).show(1000, False)
+    m = 1 << p
+    stops = sorted({round(m * x) for x in [*np.arange(0.025, 1.0, 0.025), *np.arange(1.0, 6.2, 0.1)]})
+    rows = error_table(spark, p, reps, stops).orderBy("n", "method").select(*[F.round(c, 6).alias(c) if c not in ("method", "n", "runs") else F.col(c) for c in COLUMNS]).collect()
+    made = {"p": p, "reps": reps, "seed": SEED_EVALUATION, "columns": COLUMNS, "rows": [list(r) for r in rows]}
+    (C.DATA / f"errors_p{p:02d}.json").write_text(json.dumps(made).replace("], [", "],\n[") + "\n")
+    table = spark.createDataFrame([tuple(r) for r in rows], list(COLUMNS))
     statements(table, p).show(20, False)
-    capacities(spark, p, 10).orderBy("budget_m", "capacity").show()
+    positions(table, p).show(20, False, True)
+    held = [[q, r["encoding"], r["budget_m"], r["capacity"]] for q in (10, 12, 14, 16) for r in capacities(spark, q, CAPACITY_SETS).orderBy("budget_m", "encoding").collect()]
+    made = {"reps": CAPACITY_SETS, "seed": SEED_EVALUATION, "columns": ["p", "encoding", "budget_m", "capacity"], "rows": held}
+    (C.DATA / "capacities.json").write_text(json.dumps(made).replace("], [", "],\n[") + "\n")
 
 
 if __name__ == "__main__":

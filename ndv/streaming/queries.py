@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 
 from pyspark.sql import DataFrame
@@ -29,15 +30,27 @@ def _folder(spark, path: str) -> bool:
     return bool(p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(p).isDirectory())
 
 
+def shared_folder(spark, what: str) -> str:
+    """A fresh path in the folder that driver and executors share; a local one only where none is named."""
+    sc = spark.sparkContext
+    base = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    return f"{(base or tempfile.mkdtemp(prefix='ndv-stream-')).rstrip('/')}/{what}-{uuid.uuid4().hex}"
+
+
 def finished(df: DataFrame, mode: str) -> DataFrame:
-    """The rows that a stream puts out until it has read all there is."""
-    name = f"ndv_{uuid.uuid4().hex}"
-    stream = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """The rows that a stream puts out until it has read all there is, by way of files in the shared folder."""
+    path = shared_folder(df.sparkSession, "stream")
+    out = df.writeStream.option("checkpointLocation", f"{path}/log").trigger(availableNow=True)
+    if mode == "append":
+        stream = out.format("parquet").option("path", f"{path}/rows").outputMode(mode).start()
+    else:  # files are only appended to, so every batch of updates is a folder of its own
+        stream = out.foreachBatch(lambda batch, n: batch.write.mode("overwrite").parquet(f"{path}/rows/batch={n}")).outputMode(mode).start()
     try:
         stream.awaitTermination()
     finally:
         stream.stop()
-    return df.sparkSession.table(name)
+    rows = df.sparkSession.read.schema(df.schema).parquet(f"{path}/rows")
+    return rows.select(df.columns)
 
 
 def start_text(df: DataFrame) -> DataFrame:
@@ -76,13 +89,7 @@ def stream_session(spark, d):
 @query("stream_upsert", T.estimates(T.hashes("events", ["event_type"], "user_id::VARCHAR"), ["event_type"], SPEC))
 def stream_upsert(spark, d):
     """Registers kept as a table that every batch is merged into."""
-    sc = spark.sparkContext
-    base = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
-    if base is None:
-        import tempfile
-
-        base = tempfile.mkdtemp(prefix="ndv-stream-")
-    folder = f"{base}/upsert-{uuid.uuid4().hex}"
+    folder = shared_folder(spark, "upsert")
     last = []
 
     def path_of(version: int) -> str:

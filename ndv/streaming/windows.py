@@ -59,7 +59,7 @@ def upsert(spec: SketchSpec, by: list[str], path_of):
     """A function for ``foreachBatch`` that merges a batch's registers into a stored table.
 
     ``path_of(version)`` names the table's version; each batch writes the next one from the last, so a batch that is
-    run again after a failure gives the same table.
+    run again after a failure gives the same table. Versions before the last two are removed.
     """
 
     def run(batch: DataFrame, number: int) -> None:
@@ -68,6 +68,9 @@ def upsert(spec: SketchSpec, by: list[str], path_of):
         if number > 0:
             rows = rows.unionByName(spark.read.parquet(path_of(number - 1)))
         registers.merge(rows, by).write.mode("overwrite").parquet(path_of(number))
+        if number > 1:
+            old = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path_of(number - 2))
+            old.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(old, True)
 
     return run
 
