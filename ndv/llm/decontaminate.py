@@ -5,12 +5,13 @@ by an item if a window with as many words as the item has a weighted-shingle sim
 least ``similarity`` with it. Of a document with fewer words than the item, the whole is the only window.
 
 A window that shares no shingle with an item has similarity 0, so only windows over such a shared shingle are
-fingerprinted. Each window gets a 64-bit SimHash of its shingles. The items' fingerprints stand in a multi-index of
-eight blocks of eight bits: a block's table lists, for each value, the items within ``radius // 8`` bits of it, so
-every item within ``radius`` bits in all shows up in a block at least. Candidates within the radius are verified
-exactly. The radius is four deviations above the distance that the least similarity leads one to expect.
+fingerprinted, and compared with the items of their size that hold one of the document's shared shingles. Each window gets
+a 256-bit SimHash of its shingles, in eight blocks of 32 bits. Fingerprints within ``radius`` bits are within
+``radius // 8`` bits in one block at least: blocks tell candidates, which are held to the radius and then verified
+exactly. Of unrelated fingerprints, 3 in 100 pass the blocks. The radius is more than four deviations above the distance
+that the least similarity leads one to expect: of windows right at the limit, about 1 in 100 000 is beyond it.
 
-Items are broadcast in parts of at most ``PART_BYTES``, so the benchmark may be of any size.
+Items are broadcast in parts of at most ``PART_BYTES`` of text, which take about 60 times that in a worker.
 
 Defined results: null texts are empty and never contaminated; items without text or with fewer than five words have
 no shingle and contaminate nothing; of equally similar windows the first counts; repeated rows and items are
@@ -33,9 +34,11 @@ from ndv.llm.common import texts
 
 SHINGLE = 5
 SIMILARITY = 0.75
-RADIUS = 24
-BLOCKS = 8
-PART_BYTES = 32_000_000
+#: Fingerprints of so many 64-bit words; the radius and the blocks count bits of all of them.
+WORDS, RADIUS, BLOCKS = 4, 70, 8
+PART_BYTES = 4_000_000
+#: Windows that are compared at once.
+WINDOWS = 4096
 BITS = np.arange(64, dtype=np.uint64)
 
 
@@ -48,14 +51,14 @@ def shingles_of(words: list[bytes]) -> Iterator[tuple[bytes, ...]]:
 
 
 def signs(shingles: list[tuple[bytes, ...]]) -> np.ndarray:
-    """A row of 64 signs for each shingle."""
-    hashes = np.array([xxhash.xxh64_intdigest(b" ".join(s)) for s in shingles], np.uint64)
-    return ((hashes[:, None] >> BITS) & np.uint64(1)).astype(np.int32) * 2 - 1
+    """A row of signs for each shingle, one for each bit of a fingerprint."""
+    hashes = np.array([[xxhash.xxh64_intdigest(t, seed) for seed in range(WORDS)] for t in map(b" ".join, shingles)], np.uint64).reshape(-1, WORDS)
+    return (((hashes[:, :, None] >> BITS) & np.uint64(1)).astype(np.int32) * 2 - 1).reshape(-1, 64 * WORDS)
 
 
 def packed(sums: np.ndarray) -> np.ndarray:
-    """Fingerprints of rows of 64 sums."""
-    return ((sums > 0).astype(np.uint64) << BITS).sum(1, dtype=np.uint64)
+    """Fingerprints of rows of sums, ``WORDS`` numbers each."""
+    return ((sums.reshape(-1, WORDS, 64) > 0).astype(np.uint64) << BITS).sum(2, dtype=np.uint64)
 
 
 def weighted_jaccard(a: Counter, b: Counter) -> float:
@@ -73,44 +76,36 @@ class Items:
         self.ids = [i for i, _ in kept]
         self.sizes = np.array([len(w) for _, w in kept], np.int64)
         self.counts = [Counter(shingles_of(w)) for _, w in kept]
-        lengths: dict[tuple[bytes, ...], set[int]] = {}
-        for c, n in zip(self.counts, self.sizes.tolist(), strict=True):
+        #: by shingle, the items that hold it, by their size
+        self.holding: dict[tuple[bytes, ...], dict[int, list[int]]] = {}
+        for i, (c, n) in enumerate(zip(self.counts, self.sizes.tolist(), strict=True)):
             for s in c:
-                lengths.setdefault(s, set()).add(n)
-        self.lengths = lengths
-        self.known = frozenset(lengths)
-        self.prints = packed(np.array([signs(list(shingles_of(w))).sum(0) for _, w in kept]).reshape(-1, 64))
-        self.by_size = {n: np.flatnonzero(self.sizes == n) for n in set(self.sizes.tolist())}
-        values = np.arange(256, dtype=np.uint64)
-        near = radius // BLOCKS
-        self.tables = []
-        for b in range(BLOCKS):
-            own = (self.prints >> np.uint64(8 * b)) & np.uint64(255)
-            self.tables.append(np.bitwise_count(values[:, None] ^ own) <= near)
-
-    def candidates(self, prints: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
-        """(window, item) within the radius, among the items of one size."""
-        among = self.by_size[size]
-        near = np.zeros((len(prints), len(among)), bool)
-        for b, t in enumerate(self.tables):
-            value = ((prints >> np.uint64(8 * b)) & np.uint64(255)).astype(np.intp)
-            near |= t[value[:, None], among[None, :]]
-        window, item = np.nonzero(near)
-        item = among[item]
-        within = np.bitwise_count(prints[window] ^ self.prints[item]) <= self.radius
-        return window[within], item[within]
+                self.holding.setdefault(s, {}).setdefault(n, []).append(i)
+        self.prints = packed(np.array([signs(list(shingles_of(w))).sum(0) for _, w in kept]).reshape(-1, 64 * WORDS))
+
+    def candidates(self, prints: np.ndarray, among: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(window, item) within the radius, among some items."""
+        windows, items = [], []
+        for k in range(0, len(prints), WINDOWS):
+            apart = np.bitwise_count((prints[k : k + WINDOWS, None, :] ^ self.prints[among]).view(np.uint32))
+            near = (apart <= self.radius // BLOCKS).any(2)
+            window, item = np.nonzero(near)
+            within = apart[window, item].sum(1, dtype=np.int64) <= self.radius
+            windows.append(window[within] + k)
+            items.append(among[item[within]])
+        return np.concatenate(windows), np.concatenate(items)
 
     def find(self, text: str | None, similarity: float, first: bool = False) -> list[tuple[object, float, int, int]]:
         """(item id, similarity, first word, words) of the best window for each item; with ``first``, of any one."""
         words = words_of(text)
-        if len(words) < SHINGLE or self.known.isdisjoint(shingles_of(words)):
+        if len(words) < SHINGLE or self.holding.keys().isdisjoint(shingles_of(words)):
             return []
         starts: dict[int, set[int]] = {}
-        known, lengths = self.known, self.lengths
+        among: dict[int, set[int]] = {}
         for p, s in enumerate(shingles_of(words)):
-            if s in known:
-                for n in lengths[s]:
-                    starts.setdefault(n, set()).update(range(max(0, p + SHINGLE - n), min(p, len(words) - n) + 1))
+            for n, held in self.holding.get(s, {}).items():
+                starts.setdefault(n, set()).update(range(max(0, p + SHINGLE - n), min(p, len(words) - n) + 1))
+                among.setdefault(n, set()).update(held)
         best: dict[int, tuple[float, int, int]] = {}
         for size in sorted(starts):
             n = min(size, len(words))
@@ -121,10 +116,10 @@ class Items:
             for run in runs(at):
                 low, high = run[0], run[-1] + n
                 local = list(shingles_of(words[low:high]))
-                sums = np.concatenate([np.zeros((1, 64), np.int32), np.cumsum(signs(local), axis=0, dtype=np.int32)])
+                sums = np.concatenate([np.zeros((1, 64 * WORDS), np.int32), np.cumsum(signs(local), axis=0, dtype=np.int32)])
                 begin = np.array(run) - low
                 prints = packed(sums[begin + n - SHINGLE + 1] - sums[begin])
-                for w, i in zip(*(x.tolist() for x in self.candidates(prints, size)), strict=True):
+                for w, i in zip(*(x.tolist() for x in self.candidates(prints, np.array(sorted(among[size])))), strict=True):
                     b = begin[w]
                     share = weighted_jaccard(Counter(local[b : b + n - SHINGLE + 1]), self.counts[i])
                     if share >= similarity and share > best.get(i, (0.0, 0, 0))[0]:
