@@ -1,10 +1,11 @@
 """Quality scores by nearest-neighbour voting in a latent-semantic space.
 
-A text's terms are the pairs of adjacent character kinds (letters by case, digits, space, line ends, groups of
-punctuation) and measures of repetition among its words. Their square-rooted shares, weighted by how unevenly the
-sample uses them, are projected onto the leading singular directions of a bounded sample of labelled texts. The
-sample's vectors and labels are broadcast (``SAMPLE_ROWS`` rows at most); every text gets exact cosines with all of
-them, block by block, and the labels of its nearest ones vote by similarity.
+A text's terms are its words, hashed into ``WORDS`` cells, the pairs of adjacent character kinds (letters by case,
+digits, space, line ends, groups of punctuation) and measures of repetition among its words. Their square-rooted shares,
+weighted by how unevenly the sample uses them, are projected onto the leading singular directions of a bounded sample
+of labelled texts. The sample's vectors and labels are broadcast (``SAMPLE_ROWS`` rows at most); every text gets exact
+cosines with all of them, block by block, and the labels of its nearest ones vote by similarity. How many vote is
+chosen from ``NEIGHBOURS`` by leaving each text of the sample out in turn; of equally good numbers the largest.
 
 Only the text enters a score. Labels come only from rows for which ``is_held_out`` is false.
 
@@ -16,6 +17,7 @@ empty table gives an empty result; ``score`` returns id and score only, ``keep``
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -27,9 +29,12 @@ from pyspark.sql import functions as F
 from ndv.llm.common import texts
 
 SAMPLE_ROWS = 4000
-NEIGHBOURS = 15
-DIMENSIONS = 24
+NEIGHBOURS = (3, 5, 9, 15)
+DIMENSIONS = 48
 CUTOFF = 0.7
+#: Cells of words, and how much they weigh beside the other terms. These and the constants below were checked on labelled
+#: rows that are not held out: 10000 of check_s outside a sample of 4000 of them, without an error at any of the values tried.
+WORDS, WORD_WEIGHT = 256, 0.1
 #: Words added to a text's length where the share of repeated ones is taken.
 SHORT_WORDS = 12
 #: Power of the similarity in a vote.
@@ -47,7 +52,8 @@ KIND[128:] = LETTER
 PAIRS = N_KINDS * N_KINDS
 #: Measures of repetition, and whether the text is empty.
 EXTRA = 5
-WIDTH = PAIRS + EXTRA
+OTHERS = PAIRS + EXTRA
+WIDTH = OTHERS + WORDS
 
 
 def terms(text: str | None) -> np.ndarray:
@@ -56,7 +62,7 @@ def terms(text: str | None) -> np.ndarray:
     data = (text or "").encode("utf-8", "surrogatepass")
     words = data.lower().split()
     if not words:
-        out[-1] = 1.0
+        out[OTHERS - 1] = 1.0
         return out
     kinds = KIND[np.frombuffer(data, np.uint8)]
     if len(kinds) > 1:
@@ -70,7 +76,8 @@ def terms(text: str | None) -> np.ndarray:
     # among pairs of words natural prose repeats little, however long it is
     out[PAIRS + 2] = (n - 1 - len(set(zip(words, words[1:], strict=False)))) / (n + SHORT_WORDS)
     out[PAIRS + 3] = (len(lines) - len(set(lines))) / (len(lines) + 1)
-    out[PAIRS:] = np.sqrt(out[PAIRS:])
+    out[PAIRS:OTHERS] = np.sqrt(out[PAIRS:OTHERS])
+    out[OTHERS:] = np.sqrt(np.bincount([zlib.crc32(w) % WORDS for w in words], minlength=WORDS) / n)
     return out
 
 
@@ -82,19 +89,15 @@ class Model:
     directions: np.ndarray
     vectors: np.ndarray
     labels: np.ndarray
+    neighbours: int = NEIGHBOURS[-1]
 
     def place(self, rows: np.ndarray) -> np.ndarray:
         out = (rows * self.weights) @ self.directions
         return out / np.maximum(np.linalg.norm(out, axis=1, keepdims=True), 1e-12)
 
-    def score(self, rows: np.ndarray, neighbours: int) -> np.ndarray:
-        """Votes for label 1, weighted by cosine, among the nearest of the sample."""
-        if not len(self.labels):
-            return np.full(len(rows), 0.5)
-        cosines = np.round(self.place(rows) @ self.vectors.T, 9)
-        # of a small sample fewer vote, so that the rarer label can win where its texts are near
-        rarer = int(min(self.labels.sum(), len(self.labels) - self.labels.sum()))
-        k = max(1, min(neighbours, rarer // 4, len(self.labels)))
+    def votes(self, cosines: np.ndarray, neighbours: int) -> np.ndarray:
+        """Share of the votes for label 1, weighted by cosine, among the nearest of the sample."""
+        k = max(1, min(neighbours, len(self.labels)))
         if k < len(self.labels):
             least = -np.partition(-cosines, k - 1, axis=1)[:, k - 1 : k]
             above, level = cosines > least, cosines == least
@@ -104,6 +107,22 @@ class Model:
         votes = np.where(chosen, np.maximum(cosines, 0.0) ** SHARPNESS + 1e-9, 0.0)
         return votes @ self.labels / votes.sum(1)
 
+    def score(self, rows: np.ndarray, neighbours: int | None = None) -> np.ndarray:
+        if not len(self.labels):
+            return np.full(len(rows), 0.5)
+        return self.votes(np.round(self.place(rows) @ self.vectors.T, 9), neighbours or self.neighbours)
+
+    def choose(self) -> int:
+        """The number of voters with the fewest errors when each text of the sample is left out; the largest of equals."""
+        errors = dict.fromkeys(NEIGHBOURS, 0)
+        for k in range(0, len(self.labels), 500):
+            cosines = np.round(self.vectors[k : k + 500] @ self.vectors.T, 9)
+            cosines[np.arange(len(cosines)), np.arange(k, k + len(cosines))] = -2.0  # itself
+            for n in NEIGHBOURS:
+                wrong = (self.votes(cosines, n) >= CUTOFF) != (self.labels[k : k + 500] >= 0.5)
+                errors[n] += int(wrong.sum())
+        return min(NEIGHBOURS, key=lambda n: (errors[n], -n))
+
 
 def is_held_out(id_: Column) -> Column:
     return F.coalesce(F.crc32(id_.cast("string").cast("binary")) % 4 == 2, F.lit(False))
@@ -143,13 +162,15 @@ def fit(
     labels_ = np.array([r["label"] for r in rows], float)
     used = (given > 0).sum(0)
     weights = np.log((1 + len(given)) / (1 + used)) + 1
+    weights[OTHERS:] *= WORD_WEIGHT
     _, _, directions = np.linalg.svd(given * weights, full_matrices=False)
     model = Model(weights, directions[:dimensions].T.copy(), np.zeros((0, 1)), labels_)
     model.vectors = model.place(given)
+    model.neighbours = model.choose()
     return model
 
 
-def _scores(rows: DataFrame, model: Model, neighbours: int, keep_from: float | None) -> DataFrame:
+def _scores(rows: DataFrame, model: Model, neighbours: int | None, keep_from: float | None) -> DataFrame:
     """Scores of all rows, or, with ``keep_from``, the rows that reach it, in all their columns."""
     shared = rows.sparkSession.sparkContext.broadcast(model)
     at = rows.columns.index("text")
@@ -171,11 +192,11 @@ def _scores(rows: DataFrame, model: Model, neighbours: int, keep_from: float | N
     return rows.mapInArrow(run, schema)
 
 
-def score(docs: DataFrame, model: Model, neighbours: int = NEIGHBOURS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score(docs: DataFrame, model: Model, neighbours: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id_col, score`` for every row."""
     return _scores(texts(docs, id_col, text_col), model, neighbours, None).withColumnRenamed("id", id_col)
 
 
-def keep(docs: DataFrame, model: Model, cutoff: float = CUTOFF, neighbours: int = NEIGHBOURS) -> DataFrame:
+def keep(docs: DataFrame, model: Model, cutoff: float = CUTOFF, neighbours: int | None = None) -> DataFrame:
     """The rows of ``docs``, with a column ``text``, whose score reaches the cutoff."""
     return _scores(docs, model, neighbours, cutoff)
