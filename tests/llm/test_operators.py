@@ -256,6 +256,40 @@ def test_quality_on_held_out_labels(spark, docs, none, given):
     assert np.allclose(np.abs(repeated.vectors), np.abs(model.vectors))
 
 
+def test_quality_votes_equal_a_plain_version(spark):
+    """Scores by sorting all cosines in plain Python, ties to the first of the sample, and voters by leaving one out."""
+    import math
+
+    rng = random.Random(2)
+    texts = [" ".join(rng.choice(["calm", "river", "stone", "Buy", "NOW!!", "||", "1234"]) for _ in range(rng.randint(0, 25))) for _ in range(160)]
+    texts[40:60] = texts[:20]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(("!" in t) == (i % 9 == 0))) for i, t in enumerate(texts[:120])], "doc_id long, quality int")
+    model = quality.fit(docs, labels, sample_rows=50, dimensions=6)
+    sample = [v.tolist() for v in model.vectors]
+    assert len(sample) == 50
+
+    def place(text):
+        row = [x * w for x, w in zip(quality.terms(text).tolist(), model.weights.tolist(), strict=True)]
+        out = [sum(x * d for x, d in zip(row, column, strict=True)) for column in model.directions.T.tolist()]
+        length = math.sqrt(sum(x * x for x in out))
+        return [x / max(length, 1e-12) for x in out]
+
+    def vote(cosines, k):
+        near = sorted(range(len(cosines)), key=lambda j: (-cosines[j], j))[:k]
+        weights = [max(cosines[j], 0.0) ** quality.SHARPNESS + 1e-9 for j in near]
+        return sum(w * model.labels[j] for w, j in zip(weights, near, strict=True)) / sum(weights)
+
+    cosine = lambda a, b: round(sum(x * y for x, y in zip(a, b, strict=True)), 9)
+    errors = {}
+    for k in quality.NEIGHBOURS:
+        scores = [vote([-2.0 if i == j else cosine(a, b) for j, b in enumerate(sample)], k) for i, a in enumerate(sample)]
+        errors[k] = sum((s >= quality.CUTOFF) != bool(y) for s, y in zip(scores, model.labels, strict=True))
+    assert model.neighbours == min(quality.NEIGHBOURS, key=lambda k: (errors[k], -k))
+    for r in quality.score(docs, model).collect():
+        assert r.score == pytest.approx(vote([cosine(place(texts[r.doc_id]), b) for b in sample], model.neighbours), abs=2e-6)
+
+
 def test_quality_ignores_labels_that_are_held_out(spark):
     labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
     corpus = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
@@ -574,6 +608,26 @@ def test_shards_are_near_equal_gapless_and_whole_groups(spark, docs, none):
     assert len(loads) == 10 and loads[-2] < 1.5 * loads[0]
 
 
+@pytest.mark.parametrize("order_bits, more_bits", [(2, 3), (5, 8), (17, 8)])
+def test_shards_are_cut_between_groups_at_the_smallest_capacity(spark, order_bits, more_bits):
+    """Wide ranges of hashes are split until the capacity is that of the groups, found here by trying all sums."""
+    rng = random.Random(order_bits)
+    for n, shards, hot in ((300, 7, 0), (300, 7, 400), (60, 40, 0), (500, 3, 0)):
+        rows = [(rng.getrandbits(63), rng.choice([17, 20, 500, 1000, 3000])) for _ in range(n)]
+        rows += [(rows[0][0], 700)] * hot
+        keys = sorted({k for k, _ in rows})
+        sizes = [sum(x for k, x in rows if k == key) for key in keys]
+        df = spark.createDataFrame(rows, "key long, size long")
+        cuts = sharding.cut_keys(df, shards, order_bits, more_bits)
+        # ranges in which no cut is in doubt may stay whole, so cuts stand at a range's start
+        at = [next((i for i, k in enumerate(keys) if k >= c), len(keys)) for c in cuts]
+        parts, alone, left, capacity = sharding.parts_of(sizes, shards)
+        got = [sum(sizes[a:b]) for a, b in zip([0, *at], [*at, len(sizes)], strict=True)]
+        assert len(got) <= shards and sum(got) == sum(sizes)
+        big = max(sizes) if alone else 0
+        assert all(g <= capacity or g == big for g in got)
+
+
 # ---- chats
 
 
@@ -620,6 +674,23 @@ def test_nearest_neighbours(spark):
     assert all(abs(s - np.sqrt(((x[ids == a][0] - x[ids == q][0]) ** 2).sum())) < 1e-12 for q, v in got.items() for a, s in v)
 
 
+def test_nearest_neighbours_over_many_cells_and_a_hot_vector(spark):
+    rng = np.random.default_rng(4)
+    centres = rng.normal(size=(20, 24)) * 4
+    x = np.concatenate([centres[rng.integers(0, 20, 900)] + rng.normal(size=(900, 24)), np.repeat(centres[:1] + 0.01, 450, 0)])
+    ids = np.arange(len(x))
+    rows = [(int(i), [float(v) for v in r]) for i, r in zip(ids, x)] + [(5000 + i, [1.0, float(i)]) for i in range(30)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("cell", F.lit(1))
+    asked = ids % 50 == 0
+    want = exact_nearest(ids, x, asked)
+    got = {}
+    for r in ann.nearest(df, df.where("vec_id % 50 = 0"), block_rows=60, sample_rows=500).orderBy("query_id", "rank").collect():
+        got.setdefault(r.query_id, []).append((r.vec_id, r.score))
+    hits = sum(sum(s <= v[-1][1] + 1e-9 for _, s in got[q]) for q, v in want.items())
+    assert hits / sum(map(len, want.values())) >= 0.97 and all(len(got[q]) == 10 for q in want)
+    assert [a for a, _ in got[5000]] == list(range(5001, 5011))  # of its own length only
+
+
 def test_nearest_neighbours_of_odd_vectors(spark):
     rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, None), (4, [0.0, 0.0]), (5, [float("nan"), 1.0]), (6, [None, 1.0]), (7, [2.0, 0.0]), (8, [float("inf"), 0.0]), (100, [1.0, 0.1]), (9, [1.0, 2.0, 3.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("block", F.lit(7))
