@@ -9,15 +9,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
-BATCH_ROWS = 1000
+BATCH, BATCH_SIZE = "spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch"
+BATCH_ROWS, BATCH_BYTES = 1000, 16 << 20
 
 
-def lean(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
-    """Hold Arrow batches to so many rows, as a row may be a long document. A runtime setting; smaller ones stay."""
+def lean(spark: SparkSession, rows: int = BATCH_ROWS, size: int = BATCH_BYTES) -> None:
+    """Hold Arrow batches to so many rows and bytes, as a row may be a long document. Runtime settings; smaller ones stay."""
     now = int(spark.conf.get(BATCH))
     if not 0 < now <= rows:
         spark.conf.set(BATCH, str(rows))
+    held = int("".join(c for c in spark.conf.get(BATCH_SIZE, f"{size + 1}b") if c.isdigit()))
+    if not 0 < held <= size:
+        spark.conf.set(BATCH_SIZE, f"{size}b")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

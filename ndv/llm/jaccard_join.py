@@ -53,7 +53,7 @@ BAND_RATIO = 2.37
 #: hashes only, in rows.
 SEGMENT_SHARES, MEETING_COST = (0.95, 1.05, 1.15, 1.3, 1.5, 2.0, 3.0), 50
 #: A hash counted so often is frequent; so many of them are known to all tasks. They steer costs, never results.
-FREQUENT, KNOWN, COUNTED = 16, 1 << 16, 1 << 21
+FREQUENT, KNOWN, COUNTED = 16, 1 << 16, 1 << 20
 #: Occurrences, as a power of two, from which a content is dealt over several groups.
 SALT_LEVEL = 16
 #: Rows that a group of keys should have, members of a block, and pairs with one head that a task verifies.
@@ -62,7 +62,7 @@ GROUP_ROWS, BLOCK, STAR = 1_000_000, 4096, 4096
 SETTLED = 512
 #: Rows of ids and digests that are broadcast to fetch texts.
 FEW_TEXTS = 200_000
-CHUNK_BYTES, FLUSH_ROWS = 300_000, 600_000
+CHUNK_BYTES, FLUSH_ROWS = 120_000, 400_000
 
 U = np.uint64
 ODD = [U(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)]
@@ -274,12 +274,11 @@ def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     def count() -> None:
         nonlocal held, size
-        h = np.sort(np.concatenate(held))
-        begin = np.concatenate([[0], np.flatnonzero(h[1:] != h[:-1]) + 1])
-        times = np.diff(np.append(begin, len(h)))
-        more = times > 1
-        often.append(np.stack([h[begin[more]].view(np.int64), times[more]], 1))
+        h = np.concatenate(held)
         held, size = [], 0
+        h.sort()
+        again, times = np.unique(h[1:][h[1:] == h[:-1]], return_counts=True)
+        often.append(np.stack([again.view(np.int64), times + 1], 1))
 
     for batch in batches:
         kind = batch.schema.field(0).type
