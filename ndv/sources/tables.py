@@ -34,6 +34,12 @@ def read_stream(spark: SparkSession, path: str, schema, kind: str = "parquet", f
     return reader.load(path)
 
 
+def read_rate(spark: SparkSession, rows_per_batch: int, partitions: int = 2) -> DataFrame:
+    """A stream of ``timestamp, value`` that makes so many rows a batch, numbered from 0: a load of known size."""
+    made = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows_per_batch).option("numPartitions", partitions)
+    return made.option("startTimestamp", 0).option("advanceMillisPerBatch", 1000).load()
+
+
 def event_time(df: DataFrame, name: str = "ts") -> DataFrame:
     """Times without zone as instants, which watermarks need; the session's zone should be UTC."""
     return df.withColumn(name, F.col(name).cast("timestamp"))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ndv.operators import distinct
 from ndv.plans import twins as T
 from ndv.plans.queries import query, rounded
-from ndv.sources.tables import event_time, read_stream, table
+from ndv.sources.tables import event_time, read_rate, read_stream, table
 from ndv.spec import SketchSpec
 from ndv.streaming import windows
 
@@ -113,6 +113,13 @@ def stream_first_seen(spark, d):
     return finished(windows.first_seen(e, ["user_id"], "3650 days"), "append").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("stream_rate", T.estimates(T.hashes("(SELECT i % 500 AS x FROM range(2000) t(i))", [], "x::VARCHAR"), [], SPEC))
+def stream_rate(spark, d):
+    """The distinct values of one batch of a made-up load."""
+    rows = finished(read_rate(spark, 2000).select((F.col("value") % 500).alias("x")), "append")
+    return rounded(distinct.count_distinct(rows, [], ["x"], spec=SPEC))
+
+
 @query("stream_running_sketch", "SELECT event_type, TRUE AS same FROM events GROUP BY 1")
 def stream_running_sketch(spark, d):
     spec = SketchSpec.of("full", p=10)
