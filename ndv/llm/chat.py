@@ -18,6 +18,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ndv.llm.common import cells_of, cut_out, prefixes
+
 # fixed values of the template
 OPEN, HEAD, NEXT, CLOSE = "<s>", "[HEAD]", "[NEXT]", "</s>"
 
@@ -59,27 +61,10 @@ def format_chats(
         ),
     )
     chats = chats.select("conv", pieces.alias("pieces"))
-    placed = F.aggregate(
-        "pieces",
-        F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,length:int>>").alias("mask")),
-        lambda acc, p: F.struct(
-            (acc["at"] + F.length(p["lead"]) + F.length(p["text"]) + F.length(p["tail"])).alias("at"),
-            F.when(
-                p["learned"],
-                F.concat(
-                    acc["mask"],
-                    F.array(
-                        F.struct(
-                            (acc["at"] + F.length(p["lead"])).alias("start"), F.length(p["text"]).alias("length")
-                        )
-                    ),
-                ),
-            )
-            .otherwise(acc["mask"])
-            .alias("mask"),
-        ),
-        lambda acc: acc["mask"],
-    )
+    size = lambda p: F.length(p["lead"]) + F.length(p["text"]) + F.length(p["tail"])
+    begin = prefixes(F.col("pieces"), size, F.lit(0), lambda a, b: a + b, "int")
+    learned = F.filter(F.arrays_zip(F.col("pieces").alias("piece"), begin.alias("begin")), lambda x: x["piece"]["learned"])
+    placed = F.transform(learned, lambda x: F.struct((x["begin"] + F.length(x["piece"]["lead"])).alias("start"), F.length(x["piece"]["text"]).alias("length")))
     return chats.select(
         F.col("conv").alias(conv_col),
         F.array_join(F.transform("pieces", lambda p: F.concat(p["lead"], p["text"], p["tail"])), "").alias("formatted"),
@@ -110,6 +95,7 @@ def read_back(formatted: Column) -> Column:
 
 def learned_text(formatted: Column, mask: Column) -> Column:
     """All text under the mask, unescaped, in order, nothing between."""
-    return F.array_join(
-        F.transform(mask, lambda m: unescape(F.substring(formatted, m["start"] + 1, m["length"]))), ""
-    )
+    # bound by a lambda, so that the cells are made once
+    whole = F.array(F.struct(cells_of(formatted).alias("cells"), mask.alias("mask")))
+    piece = lambda s: lambda m: unescape(cut_out(s["cells"], m["start"], m["start"] + m["length"]))
+    return F.get(F.transform(whole, lambda s: F.array_join(F.transform(s["mask"], piece(s)), "")), F.lit(0))

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -61,3 +62,39 @@ def few(rows: DataFrame, limit: int = FEW_ROWS) -> DataFrame:
 def texts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Two columns ``id, text``; a null text counts as the empty one, other columns are left behind."""
     return df.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+
+
+def prefixes(items: Column, value: Callable[[Column], Column], zero: Column, join: Callable[[Column, Column], Column], kind: str) -> Column:
+    """For each item what ``join`` makes of all values before it; ``join`` is associative. In blocks, as arrays are copied."""
+    size = F.size(items)
+    block = F.ceil(F.sqrt(size)).cast("int")
+    parts = F.transform(F.sequence(F.lit(0), F.floor((size - 1) / block).cast("int")), lambda c: F.slice(items, c * block + 1, block))
+
+    def running(values: Column, begin: Column, of: Callable[[Column], Column]) -> Column:
+        start = F.struct(begin.alias("at"), F.array().cast(f"array<{kind}>").alias("out"))
+        step = lambda acc, x: F.struct(join(acc["at"], of(x)).alias("at"), F.concat(acc["out"], F.array(acc["at"])).alias("out"))
+        return F.aggregate(values, start, step, lambda acc: acc["out"])
+
+    totals = F.transform(parts, lambda part: F.aggregate(part, zero, lambda acc, x: join(acc, value(x))))
+    bases = running(totals, zero, lambda t: t)
+    out = F.flatten(F.zip_with(parts, bases, lambda part, base: running(part, base, value)))
+    return F.when(size > 0, out).otherwise(F.array().cast(f"array<{kind}>"))
+
+
+#: Characters of a cell of a text.
+CELL = 4096
+
+
+def cells_of(text: Column) -> Column:
+    """A text in cells of equal length, so that no piece is sought from the text's start. To be a column of its own."""
+    return F.regexp_extract_all(text, F.lit(f"(?s).{{1,{CELL}}}"), F.lit(0))
+
+
+def cut_out(cells: Column, begin: Column, end: Column) -> Column:
+    """Code points from ``begin`` to before ``end`` of a text in cells."""
+    first, last = F.floor(begin / CELL).cast("int"), F.floor(end / CELL).cast("int")
+    cell = lambda i: F.coalesce(F.get(cells, i), F.lit(""))
+    same = F.substring(cell(first), begin - first * CELL + 1, end - begin)
+    head, tail = F.substring(cell(first), begin - first * CELL + 1, F.lit(CELL)), F.substring(cell(last), F.lit(1), end - last * CELL)
+    inner = F.array_join(F.slice(cells, first + 2, F.greatest(last - first - 1, F.lit(0))), "")
+    return F.when(first == last, same).otherwise(F.concat(head, inner, tail))

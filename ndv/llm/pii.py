@@ -27,6 +27,8 @@ from pathlib import Path
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ndv.llm.common import cells_of, cut_out, prefixes
+
 KINDS = ("email", "ip", "card", "phone")
 MODEL = Path(__file__).with_name("pii_model.json")
 
@@ -51,31 +53,14 @@ GATE = {"email": r"@|[(\[{] ?(?:at|AT) ?[)\]}]", "ip": r"[0-9A-Fa-f][.:\[(]", "c
 CUES = {"email": r"mail|write|contact|reach", "ip": r"\bip\b|host|server|address|login", "card": r"card|visa|pay|credit|debit", "phone": r"tel|phone|call|mobile|fax|number"}
 CUE_CHARS = 24
 
-#: Proposals that are compared with each other at most, and characters of a block in which a text is rewritten.
-RUN, BLOCK = 256, 4096
+#: Proposals that are compared with each other at most.
+RUN = 256
 FEATURES = ("kind", "loose", "digits", "chars", "valid", "left_joined", "right_joined", "cue", "signs", "distinct")
 PIECES = "array<struct<gap:string,txt:string>>"
 SPAN = "array<struct<start:int,end:int,txt:string,before:string,after:string>>"
 PLACED = "array<struct<start:int,end:int>>"
 
 
-def prefixes(items: Column, value: Callable[[Column], Column], zero: Column, join: Callable[[Column, Column], Column], kind: str) -> Column:
-    """For each item what ``join`` makes of all values before it; ``join`` is associative. In blocks, as arrays are copied."""
-    size = F.size(items)
-    block = F.ceil(F.sqrt(size)).cast("int")
-    parts = F.transform(F.sequence(F.lit(0), F.floor((size - 1) / block).cast("int")), lambda c: F.slice(items, c * block + 1, block))
-
-    def running(values: Column, begin: Column, of: Callable[[Column], Column]) -> Column:
-        start = F.struct(begin.alias("at"), F.array().cast(f"array<{kind}>").alias("out"))
-        step = lambda acc, x: F.struct(join(acc["at"], of(x)).alias("at"), F.concat(acc["out"], F.array(acc["at"])).alias("out"))
-        return F.aggregate(values, start, step, lambda acc: acc["out"])
-
-    totals = F.transform(parts, lambda part: F.aggregate(part, zero, lambda acc, x: join(acc, value(x))))
-    bases = running(totals, zero, lambda t: t)
-    out = F.flatten(F.zip_with(parts, bases, lambda part, base: running(part, base, value)))
-    return F.when(size > 0, out).otherwise(F.array().cast(f"array<{kind}>"))
-
-
 def pieces_of(text: Column, pattern: str) -> Column:
     """The text before each match and the match; last what follows them all, without one."""
     gaps = F.split(text, pattern, -1)
@@ -271,16 +256,9 @@ def redact(docs: DataFrame, text_col: str = "text", fitted: dict | None = None)
     tagged = F.array_sort(F.concat(*[F.transform(all_spans(k), tag(k)) for k in KINDS]))
     found = found.select("rowid", "text", tagged.alias("spans"))
     # the text in blocks, so that no piece is sought from the text's start
-    blocks = F.when(F.size("spans") > 0, F.regexp_extract_all("text", F.lit(f"(?s).{{1,{BLOCK}}}"), F.lit(0)))
-    found = found.select("rowid", "spans", blocks.alias("blocks"), reach(F.col("spans")).alias("covered"), F.length("text").alias("size"))
-
-    def between(begin: Column, end: Column) -> Column:
-        first, last = F.floor(begin / BLOCK).cast("int"), F.floor(end / BLOCK).cast("int")
-        block = lambda i: F.coalesce(F.get("blocks", i), F.lit(""))
-        same = F.substring(block(first), begin - first * BLOCK + 1, end - begin)
-        head, tail = F.substring(block(first), begin - first * BLOCK + 1, F.lit(BLOCK)), F.substring(block(last), F.lit(1), end - last * BLOCK)
-        inner = F.array_join(F.slice("blocks", first + 2, F.greatest(last - first - 1, F.lit(0))), "")
-        return F.when(first == last, same).otherwise(F.concat(head, inner, tail))
+    cells = F.when(F.size("spans") > 0, cells_of(F.col("text")))
+    found = found.select("rowid", "spans", cells.alias("cells"), reach(F.col("spans")).alias("covered"), F.length("text").alias("size"))
+    between = lambda begin, end: cut_out(F.col("cells"), begin, end)
 
     def fresh(x: Column) -> Column:
         s = x["spans"]

@@ -650,6 +650,20 @@ def test_chats_read_back(spark):
     assert chat.format_chats(df.where("false")).count() == 0
 
 
+def test_chats_of_many_and_of_long_turns(spark):
+    import time
+
+    n = 20_000
+    rows = spark.range(n).select(F.lit(1).alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") % 2 == 0, "user").otherwise("assistant").alias("role"), F.concat(F.lit("[é] "), F.col("id").cast("string")).alias("text"))
+    long = spark.createDataFrame([(2, 0, "user", "x" * 50_000), (2, 1, "assistant", "<é" * 30_000), (2, 2, "assistant", None)], "conv_id int, turn long, role string, text string")
+    began = time.perf_counter()
+    out = chat.format_chats(rows.unionByName(long)).select("conv_id", chat.read_back(F.col("formatted")).alias("read"), chat.learned_text(F.col("formatted"), F.col("mask")).alias("learned"))
+    got = {r.conv_id: r for r in out.collect()}
+    assert time.perf_counter() - began < 60
+    assert got[1].learned == "".join(f"[é] {i}" for i in range(1, n, 2)) and len(got[1].read) == n
+    assert got[2].learned == "<é" * 30_000 and [len(t.text) for t in got[2].read] == [50_000, 60_000, 0]
+
+
 # ---- nearest neighbours
 
 
