@@ -57,6 +57,8 @@ class Vocabulary:
         pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         self.words = regex.compile(pattern).findall
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
+        #: how they begin: a text without any of these holds none
+        self.marks = sorted({name[:2] for name in self.special})
         self.split_special = regex.compile("|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) or r"(?!)")
         self.symbols = [byte_symbol(b) for b in range(256)]
 
@@ -169,7 +171,7 @@ class Vocabulary:
         if not text:
             return b""
         look = self.memo
-        if "<|" not in text:
+        if not any(mark in text for mark in self.marks):
             plain = text.lower() if self.latin_lower and BEYOND_LATIN(text) is None else self.normalize(text)
             return b"".join(map(look.__getitem__, self.words(plain)))
         out, at = [], 0
