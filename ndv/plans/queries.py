@@ -377,16 +377,18 @@ ACCURATE = ("classic32", "wide64", "debiased", "sparse_same_p", "sparse_fixed",
 
 @query("accuracy_table", " UNION ALL ".join(f"SELECT '{c}' AS name, '{m}' AS method, count(DISTINCT {c})::BIGINT AS n, TRUE AS within FROM {t}" for t, c in COLUMNS for m in ACCURATE))
 def accuracy_table(spark, d):
-    """Every method within four standard errors on ten columns."""
-    out = None
+    """Every method within four standard errors on ten columns, whose texts are groups of one table."""
+    df = None
     for t, c in COLUMNS:
-        df = table(spark, d, t).select(c)
-        n = baselines.exact(df, [], [c]).withColumn("_k", F.lit(1))
-        for m in ACCURATE:
-            e = distinct.count_distinct(df, [], [c], method=m, hash="murmur3" if m == "classic32" else "xxhash64").withColumn("_k", F.lit(1))
-            near = F.abs(F.col("estimate") - F.col("n")) <= 4 * measures.theory(1 << 14) * F.col("n") + 0.5
-            part = e.join(n, "_k").select(F.lit(c).alias("name"), F.lit(m).alias("method"), "n", near.alias("within"))
-            out = part if out is None else out.unionByName(part)
+        part = table(spark, d, t).select(F.lit(c).alias("name"), F.col(c).cast("string").alias("element"))
+        df = part if df is None else df.unionByName(part)
+    n = baselines.exact(df, ["name"], ["element"])
+    near = F.abs(F.col("estimate") - F.col("n")) <= 4 * measures.theory(1 << 14) * F.col("n") + 0.5
+    out = None
+    for m in ACCURATE:
+        e = distinct.count_distinct(df, ["name"], ["element"], method=m, hash="murmur3" if m == "classic32" else "xxhash64")
+        part = e.join(n, "name").select("name", F.lit(m).alias("method"), "n", near.alias("within"))
+        out = part if out is None else out.unionByName(part)
     return out
 
 
