@@ -1,5 +1,7 @@
 """The entry offers its queries with or without the training-data operators, and hides no other missing module."""
 
+import ast
+import os
 import subprocess
 import sys
 from pathlib import Path
@@ -37,3 +39,27 @@ def test_other_missing_modules_are_told():
         pytest.skip("the operators are not installed")
     out = offered("ahocorasick")
     assert out.returncode != 0 and "ahocorasick" in out.stderr
+
+
+ALONE = """
+import sys
+sys.path.insert(0, {root!r})
+from pyspark.sql import SparkSession
+import __spark_entry__ as entry
+s = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+print([tuple(r) for r in entry.queries()[{name!r}](s, "/root/testdata/sf0.001").collect()])
+s.stop()
+"""
+
+
+def without_the_folder(name: str, folder: Path) -> list[tuple]:
+    """Rows of a query whose Python workers have the package from the sent zip only."""
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    out = subprocess.run([sys.executable, "-c", ALONE.format(root=str(ROOT), name=name)], cwd=folder, env=env, capture_output=True, text=True, check=False)
+    assert out.returncode == 0, out.stderr[-2000:]
+    return ast.literal_eval(out.stdout.strip().splitlines()[-1])
+
+
+def test_workers_read_the_calibration_from_the_sent_zip(tmp_path):
+    rows = without_the_folder("r_statements", tmp_path)
+    assert len(rows) == 11 and all(holds for _, holds in rows)
