@@ -63,3 +63,8 @@ def without_the_folder(name: str, folder: Path) -> list[tuple]:
 def test_workers_read_the_calibration_from_the_sent_zip(tmp_path):
     rows = without_the_folder("r_statements", tmp_path)
     assert len(rows) == 11 and all(holds for _, holds in rows)
+
+
+def test_sql_functions_estimate_from_the_sent_zip(tmp_path):
+    rows = without_the_folder("sql_functions", tmp_path)
+    assert len(rows) == 5 and all(same and merged for _, same, merged in rows)
