@@ -20,3 +20,15 @@ def test_whole_columns_are_counted(spark):
     for r in rows:
         n = count("orders" if r.name == "o_custkey" else "lineitem", r.name)
         assert abs(r.estimate / n - 1) < (0.01 if r.p_sparse >= 20 else 0.04)
+
+
+def test_large_labels_are_counted_within_one_percent(spark, tmp_path):
+    """40 labels of 60 000 embeddings each, beside a null label and one without embeddings."""
+    from pyspark.sql import functions as F
+
+    i = F.col("id")
+    vector = F.when(i % 42 != 41, F.array((i % 16777213).cast("float"), F.lit(1.0).cast("float")))
+    rows = spark.range(0, 42 * 60_000).select(i.alias("vec_id"), vector.alias("embedding"), F.when(i % 42 != 40, (i % 42).cast("int")).alias("label"))
+    rows.write.parquet(str(tmp_path / "embeddings.parquet"))
+    got = library.queries()["embedding_distinct"](spark, str(tmp_path)).collect()
+    assert len(got) == 42 and all(r.within for r in got)
