@@ -23,7 +23,7 @@ def test_every_key_is_in_one_set_of_its_size(spark):
     assert sum(r["size"] for r in rows) == spark.read.parquet(f"{SF}/orders.parquet").count()
 
 
-@pytest.mark.parametrize("name", ["bias_lookup_knn", "bias_lookup_uniform", "bias_lookup_join", "bias_lookup_as_of"])
+@pytest.mark.parametrize("name", ["bias_lookup_knn", "bias_lookup_uniform", "bias_lookup_join", "bias_lookup_as_of", "bias_lookup_linear"])
 def test_lookups_start_from_orders(spark, name):
     df = result(spark, name)
     assert tables(df) == {"orders.parquet"} and set(SETS) < set(df.columns)
