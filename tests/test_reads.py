@@ -28,3 +28,13 @@ def test_lookups_start_from_orders(spark, name):
     df = result(spark, name)
     assert tables(df) == {"orders.parquet"} and set(SETS) < set(df.columns)
     assert df.count() == 5
+
+
+def test_merged_codes_of_orders_interleave(spark):
+    """On 15 000 keys every index is met, and some indices have another one's code between theirs."""
+    df = library.queries()["code_merge_interleaved"](spark, "/root/testdata/sf0.01")
+    assert tables(df) == {"orders.parquet"}
+    rows = df.collect()
+    mixed = [r for r in rows if r.interleaved]
+    assert mixed and all(r.codes > 1 and r.idx_sparse % 4 == 0 for r in mixed)
+    assert len({r.idx_sparse for r in rows}) == len(rows) > 3900
