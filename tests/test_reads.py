@@ -38,3 +38,19 @@ def test_merged_codes_of_orders_interleave(spark):
     mixed = [r for r in rows if r.interleaved]
     assert mixed and all(r.codes > 1 and r.idx_sparse % 4 == 0 for r in mixed)
     assert len({r.idx_sparse for r in rows}) == len(rows) > 3900
+
+
+def test_large_cardinalities_are_drawn_by_keys(spark):
+    df = result(spark, "large_n_drawn")
+    assert tables(df) == {"orders.parquet"}
+    assert df.count() == 10 and all(r.within for r in df.collect())
+
+
+def test_keys_draw_for_every_register(spark):
+    from pyspark.sql import functions as F
+
+    from ndv.plans.workloads import registers_by_keys
+
+    regs = registers_by_keys(spark.range(1024).select(F.col("id").alias("k")), "k", 10, [1e12, 1e15])
+    assert regs.groupBy("n").agg(F.count_distinct("idx").alias("c")).where("c = 1024").count() == 2
+    assert regs.agg(F.min("r")).head()[0] > 20  # 1e12 elements in 1024 registers: 2**30 each
