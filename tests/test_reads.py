@@ -54,3 +54,12 @@ def test_keys_draw_for_every_register(spark):
     regs = registers_by_keys(spark.range(1024).select(F.col("id").alias("k")), "k", 10, [1e12, 1e15])
     assert regs.groupBy("n").agg(F.count_distinct("idx").alias("c")).where("c = 1024").count() == 2
     assert regs.agg(F.min("r")).head()[0] > 20  # 1e12 elements in 1024 registers: 2**30 each
+
+
+def test_large_range_is_corrected_at_every_key(spark):
+    df = result(spark, "large_range")
+    assert tables(df) == {"orders.parquet"}
+    rows = df.collect()
+    assert sum(r.keys for r in rows) == spark.read.parquet(f"{SF}/orders.parquet").count()
+    for r in rows:
+        assert r.least_corrected == r.low if r.low < 2**32 / 30 else r.least_corrected > r.low
