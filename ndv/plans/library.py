@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ndv.plans import experiments, more, reported, whole, workloads  # noqa: F401  they register their queries
+from ndv.plans import experiments, measured, more, reported, whole, workloads  # noqa: F401  they register their queries
 from ndv.plans import queries as q
 from ndv.streaming import queries as streams  # noqa: F401  registers its queries
 

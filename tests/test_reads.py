@@ -63,3 +63,12 @@ def test_large_range_is_corrected_at_every_key(spark):
     assert sum(r.keys for r in rows) == spark.read.parquet(f"{SF}/orders.parquet").count()
     for r in rows:
         assert r.least_corrected == r.low if r.low < 2**32 / 30 else r.least_corrected > r.low
+
+
+def test_points_are_measured_on_all_parts(spark):
+    df = result(spark, "calibrated_points")
+    assert tables(df) == {"lineitem.parquet"}
+    rows = {(r.p, r.n): r for r in df.collect()}
+    assert all(r.closes for r in rows.values())
+    assert rows[4, 80].sets == 2 and rows[4, 1].sets == 3 and rows[6, 200].sets == 1 and (6, 202) not in rows
+    assert abs(rows[4, 80].raw - 80) < 60
