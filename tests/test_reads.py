@@ -72,3 +72,10 @@ def test_points_are_measured_on_all_parts(spark):
     assert all(r.closes for r in rows.values())
     assert rows[4, 80].sets == 2 and rows[4, 1].sets == 3 and rows[6, 200].sets == 1 and (6, 202) not in rows
     assert abs(rows[4, 80].raw - 80) < 60
+
+
+def test_thresholds_are_found_on_parts(spark):
+    df = result(spark, "calibrated_thresholds")
+    assert tables(df) == {"lineitem.parquet"}
+    rows = {r.p: r for r in df.collect()}
+    assert rows[4].sets == 3 and rows[4].points == 24 and 0 < rows[5].share <= 1.5
