@@ -79,3 +79,12 @@ def test_thresholds_are_found_on_parts(spark):
     assert tables(df) == {"lineitem.parquet"}
     rows = {r.p: r for r in df.collect()}
     assert rows[4].sets == 3 and rows[4].points == 24 and 0 < rows[5].share <= 1.5
+
+
+def test_errors_are_those_of_sets_of_orders(spark):
+    df = library.queries()["errors_p14"](spark, "/root/testdata/sf0.01")
+    assert tables(df) == {"orders.parquet"}
+    rows = {(r.method, r.n): r for r in df.collect()}
+    assert len(rows) == 8 * 14 and max(n for _, n in rows) == 14_336 and {r.runs for r in rows.values()} == {1}
+    assert rows["full", 4096].mean_error < rows["debiased", 4096].mean_error < rows["raw_only", 4096].mean_error
+    assert rows["full", 8192].mean_error == rows["debiased", 8192].mean_error > rows["full_twice", 8192].mean_error
