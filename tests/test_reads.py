@@ -88,3 +88,12 @@ def test_errors_are_those_of_sets_of_orders(spark):
     assert len(rows) == 8 * 14 and max(n for _, n in rows) == 14_336 and {r.runs for r in rows.values()} == {1}
     assert rows["full", 4096].mean_error < rows["debiased", 4096].mean_error < rows["raw_only", 4096].mean_error
     assert rows["full", 8192].mean_error == rows["debiased", 8192].mean_error > rows["full_twice", 8192].mean_error
+
+
+def test_capacities_are_those_of_sets_of_orders(spark):
+    df = library.queries()["capacities"](spark, "/root/testdata/sf0.01")
+    assert tables(df) == {"orders.parquet"}
+    rows = {(r.p, r.encoding, r.budget_m): r for r in df.collect()}
+    assert rows[10, "plain", 6].held == rows[10, "plain", 6].capacity == 192 and rows[10, "plain", 12].held == 384
+    assert rows[10, "code", 12].passed and rows[10, "code", 12].bits_per_item < rows[10, "delta", 12].bits_per_item < 32
+    assert not rows[16, "plain", 12].passed  # 15 000 keys do not fill what 12 * 65536 bits hold
