@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
@@ -33,20 +34,22 @@ def estimate_sketch(s: sketch.PartialSketch) -> float:
 
 
 def register(spark: SparkSession, spec: SketchSpec | None = None) -> None:
-    """Register the functions for a session. Their argument is a 64-bit hash, as ``xxhash64(...)`` gives it."""
+    """Register the functions for a session. Their argument is a 64-bit hash, as ``xxhash64(...)`` gives it; null is no element.
+
+    Hashes come as Arrow arrays, as pandas makes doubles of longs beside a null.
+    """
     spec = spec or SketchSpec.of("full")
     p, p2 = spec.p, spec.p_sparse
 
-    @F.pandas_udf("long")
-    def code(h: pd.Series) -> pd.Series:
-        known = h.notna().to_numpy()
-        values = sketch.encode(h.fillna(0).to_numpy(np.int64), p, p2).astype(np.int64)
-        return pd.Series(values, dtype="Int64").mask(~known)
+    @F.arrow_udf("long")
+    def code(h: pa.Array) -> pa.Array:
+        values = sketch.encode(h.fill_null(0).to_numpy(zero_copy_only=False), p, p2).astype(np.int64)
+        return pa.array(values, pa.int64(), mask=h.is_null().to_numpy(zero_copy_only=False))
 
-    @F.pandas_udf("binary")
-    def make(h: pd.Series) -> bytes:
+    @F.arrow_udf("binary")
+    def make(h: pa.Array) -> bytes:
         s = sketch.PartialSketch(spec)
-        s.add_hashes(h.dropna().to_numpy(np.int64))
+        s.add_hashes(h.drop_null().to_numpy(zero_copy_only=False))
         form, *_, payload = s.row()
         return (b"D" if form == "dense" else b"S") + payload
 

@@ -3,6 +3,7 @@ from datetime import datetime
 
 from ndv.functions.sql import register
 from ndv.operators import distinct
+from ndv.plans import library
 from ndv.spec import SketchSpec
 from ndv.streaming import windows
 from ndv.streaming.queries import finished
@@ -44,3 +45,20 @@ def test_sql_functions(spark):
     assert abs(merged - want) < 1e-6
     n = spark.sql("SELECT count(*) AS n FROM (SELECT ndv_sketch(xxhash64(id)) AS s FROM numbers), LATERAL ndv_registers(s)").collect()[0].n
     assert 900 < n <= 1024
+
+
+def test_sql_functions_keep_hashes_beside_a_null(spark):
+    """As a double, the first hash would have the next index."""
+    register(spark, SketchSpec.of("full", p=10))
+    spark.createDataFrame([((1 << 62) + (1 << 39) - 1,), (None,)], "h long").coalesce(1).createOrReplaceTempView("hashes")
+    for of in ("SELECT ndv_code(h) AS x FROM hashes", "SELECT ndv_sketch(h) AS x FROM hashes"):
+        alone = [r.x for r in spark.sql(f"{of} WHERE h IS NOT NULL").collect()]
+        assert [r.x for r in spark.sql(of).collect() if r.x is not None] == alone
+
+
+def test_sql_functions_query_on_nulls(spark, tmp_path):
+    """Null customers are no element, the null priority is a group, and so is one without any customer."""
+    rows = [(k, None if k % 7 == 0 or k % 3 == 2 else k % 500, ("HIGH", None, "LOW")[k % 3]) for k in range(3000)]
+    spark.createDataFrame(rows, "o_orderkey long, o_custkey long, o_orderpriority string").write.parquet(str(tmp_path / "orders.parquet"))
+    found = {tuple(r) for r in library.queries()["sql_functions"](spark, str(tmp_path)).collect()}
+    assert found == {(p, True, True) for p in ("HIGH", None, "LOW")}
