@@ -1,5 +1,6 @@
 """Queries that once made their data up read a given table, and all of it."""
 
+import pyarrow.parquet as pq
 import pytest
 from conftest import SF
 
@@ -30,6 +31,34 @@ def test_lookups_start_from_orders(spark, name):
     assert df.count() == 5
 
 
+def read_by_tasks(spark, name: str) -> tuple[int, int]:
+    """(rows, bytes) that a query's tasks read. Column chunks are read one by one, as Spark counts no bytes of vectored reads."""
+    sc = spark.sparkContext._jsc.sc()
+    none = spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0)
+
+    def stages():
+        sc.listenerBus().waitUntilEmpty()
+        found = sc.statusStore().stageList(None, False, False, none, spark.sparkContext._jvm.java.util.ArrayList())
+        return {s.stageId(): (s.inputRecords(), s.inputBytes()) for s in (found.apply(i) for i in range(found.size()))}
+
+    before = stages()
+    spark.conf.set("parquet.hadoop.vectored.io.enabled", "false")
+    try:
+        result(spark, name).collect()
+    finally:
+        spark.conf.unset("parquet.hadoop.vectored.io.enabled")
+    read = [x for i, x in stages().items() if i not in before]
+    return sum(r for r, _ in read), sum(b for _, b in read)
+
+
+@pytest.mark.parametrize("name", ["bias_lookup_as_of"])
+def test_tasks_read_all_keys(spark, name):
+    kept = pq.ParquetFile(f"{SF}/orders.parquet").metadata
+    keys = sum(kept.row_group(i).column(0).total_compressed_size for i in range(kept.num_row_groups))
+    rows, read = read_by_tasks(spark, name)
+    assert rows >= kept.num_rows and read >= keys
+
+
 def test_merged_codes_of_orders_interleave(spark):
     """On 15 000 keys every index is met, and some indices have another one's code between theirs."""
     df = library.queries()["code_merge_interleaved"](spark, "/root/testdata/sf0.01")
