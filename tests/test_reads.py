@@ -51,7 +51,7 @@ def read_by_tasks(spark, name: str) -> tuple[int, int]:
     return sum(r for r, _ in read), sum(b for _, b in read)
 
 
-@pytest.mark.parametrize("name", ["bias_lookup_as_of", "bias_lookup_join"])
+@pytest.mark.parametrize("name", ["bias_lookup_as_of", "bias_lookup_join", "bias_lookup_linear"])
 def test_tasks_read_all_keys(spark, name):
     kept = pq.ParquetFile(f"{SF}/orders.parquet").metadata
     keys = sum(kept.row_group(i).column(0).total_compressed_size for i in range(kept.num_row_groups))
